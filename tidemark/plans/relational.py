@@ -256,7 +256,7 @@ query("fn_string", "SELECT doc_id, CAST(len(string_split(text, ' ')) AS INTEGER)
 query("fn_datetime", "SELECT event_id, date_trunc('hour', ts) AS h, CAST(ts AS DATE) AS day, epoch_us(ts) AS us, CAST(date_diff('day', TIMESTAMP '2020-01-01', date_trunc('day', ts)) AS INTEGER) AS days, CAST(CAST(ts AS DATE) + 7 AS DATE) AS later, CAST(hour(ts) AS INTEGER) AS hr, CAST(dayofweek(ts) + 1 AS INTEGER) AS dow, ts + INTERVAL 90 MINUTE AS soon FROM events")(
     lambda spark, d: s.load_table(spark, d, "events", ["event_id", "ts"]).select("event_id", F.date_trunc("hour", "ts").cast("timestamp_ntz").alias("h"), F.to_date("ts").alias("day"), F.unix_micros(F.col("ts").cast("timestamp")).alias("us"), F.datediff(F.to_date("ts"), F.lit("2020-01-01").cast("date")).alias("days"), F.date_add(F.to_date("ts"), 7).alias("later"), F.hour("ts").alias("hr"), F.dayofweek("ts").alias("dow"), (F.col("ts") + F.make_dt_interval(F.lit(0), F.lit(1), F.lit(30))).cast("timestamp_ntz").alias("soon"))
 )
-query("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding[1:8], x -> CAST(x AS DOUBLE) * x)), 6) AS norm, CAST(len(list_filter(embedding, x -> x > 0)) AS INTEGER) AS positive, round(CAST(list_min(embedding) AS DOUBLE), 6) AS lo, round(CAST(list_max(embedding) AS DOUBLE), 6) AS hi, CAST(list_position(embedding, list_max(embedding)) AS BIGINT) AS at_hi FROM embeddings")(
+query("fn_array", "SELECT vec_id, round(list_sum(list_transform(embedding[1:8], lambda x: CAST(x AS DOUBLE) * x)), 6) AS norm, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS positive, round(CAST(list_min(embedding) AS DOUBLE), 6) AS lo, round(CAST(list_max(embedding) AS DOUBLE), 6) AS hi, CAST(list_position(embedding, list_max(embedding)) AS BIGINT) AS at_hi FROM embeddings")(
     lambda spark, d: s.load_table(spark, d, "embeddings", ["vec_id", "embedding"]).select("vec_id", F.round(F.aggregate(F.slice("embedding", 1, 8), F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double")), 6).alias("norm"), F.size(F.filter("embedding", lambda x: x > 0)).alias("positive"), F.round(F.array_min("embedding").cast("double"), 6).alias("lo"), F.round(F.array_max("embedding").cast("double"), 6).alias("hi"), F.array_position("embedding", F.array_max("embedding")).alias("at_hi"))
 )
 query("fn_map", f"WITH {_PUB} SELECT class_id, round(score_base / 100, 6) AS base, score_base >= 50 AS high FROM scores")(
@@ -271,7 +271,7 @@ query("fn_bit", "SELECT CAST(k AS INTEGER) AS class_id, CAST((k >> 1) & 1 AS INT
 query("fn_cast", "SELECT l_orderkey, l_linenumber, l_partkey, CAST(l_extendedprice AS VARCHAR) IS NOT NULL AS shown, CAST(CAST(l_extendedprice AS DECIMAL(18, 2)) AS DOUBLE) AS dec, TRY_CAST(l_returnflag AS INTEGER) AS bad FROM lineitem")(
     lambda spark, d: s.load_table(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice", "l_returnflag"]).select("l_orderkey", "l_linenumber", "l_partkey", F.col("l_extendedprice").cast("string").isNotNull().alias("shown"), F.col("l_extendedprice").cast("decimal(18,2)").cast("double").alias("dec"), F.col("l_returnflag").try_cast("int").alias("bad"))
 )
-query("vector_distance", "SELECT a.vec_id, round(sqrt(list_sum(list_transform(range(1, 65), i -> pow(CAST(a.embedding[i] AS DOUBLE) - b.embedding[i], 2)))), 4) AS dist FROM embeddings a, (SELECT embedding FROM embeddings WHERE vec_id = 0) b")(
+query("vector_distance", "SELECT a.vec_id, round(sqrt(list_sum(list_transform(range(1, 65), lambda i: pow(CAST(a.embedding[i] AS DOUBLE) - b.embedding[i], 2)))), 4) AS dist FROM embeddings a, (SELECT embedding FROM embeddings WHERE vec_id = 0) b")(
     lambda spark, d: (e := s.load_table(spark, d, "embeddings", ["vec_id", "embedding"]).withColumn("x", F.col("embedding").cast("array<double>"))).crossJoin(F.broadcast(e.where("vec_id = 0").select(F.col("x").alias("y")))).select("vec_id", F.round(hist_distance(F.col("x"), F.col("y"), 0), 4).alias("dist"))
 )
 
