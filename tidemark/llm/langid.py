@@ -20,6 +20,7 @@ from __future__ import annotations
 import math
 from collections import Counter, defaultdict
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -60,14 +61,17 @@ SCRIPTS = {
 }
 
 
+@lru_cache(maxsize=1 << 16)
+def _script(c: str) -> str | None:
+    n = ord(c)
+    return next((name for name, ranges in SCRIPTS.items() if any(a <= n <= b for a, b in ranges)), None)
+
+
 def script_of(word: str) -> str:
     """The script of a word's first letter that has one."""
-    for c in word:
-        n = ord(c)
-        for name, ranges in SCRIPTS.items():
-            if any(a <= n <= b for a, b in ranges):
-                return name
-    return "other"
+    if word[:1].isascii():
+        return "latin"
+    return next((s for s in map(_script, word) if s), "other")
 
 
 def _grams(word: str) -> list[str]:
@@ -92,50 +96,88 @@ class Model:
                 for g in _grams(w):
                     grams[i][g] += k
         sums = [[sum(v for g, v in c.items() if len(g) == k) + 1 for k in (1, 2, 3)] for c in grams]
-        self.floor = [np.array([math.log(0.5 / (sums[i][k] + 1)) for i in range(n)]) for k in range(3)]
-        self.gram: dict[str, np.ndarray] = {}
+        unseen = [np.array([math.log(0.5 / (sums[i][k] + 1)) for i in range(n)]) for k in range(3)]
+        rows = list(unseen)  # the first three rows stand for n-grams of that length that no language has
+        self.gram: dict[str, int] = {}
         for i, c in enumerate(grams):
             for g, v in c.items():
-                if g not in self.gram:
-                    self.gram[g] = self.floor[len(g) - 1].copy()
-                self.gram[g][i] = math.log(v / sums[i][len(g) - 1])
+                at = self.gram.setdefault(g, len(rows))
+                if at == len(rows):
+                    rows.append(unseen[len(g) - 1].copy())
+                rows[at][i] = math.log(v / sums[i][len(g) - 1])
+        self.gram_rows = np.array(rows).reshape(len(rows), n)
         least = np.array([math.log(0.5 / t) for t in totals])
+        rows, self.words = [], {}
         for i, lang in enumerate(self.langs):
             for w, k in counts[lang].items():
-                if w not in self.words:
-                    self.words[w] = least.copy()
-                self.words[w][i] = math.log(k / totals[i])
+                at = self.words.setdefault(w, len(rows))
+                if at == len(rows):
+                    rows.append(least.copy())
+                rows[at][i] = math.log(k / totals[i])
+        self.word_rows = np.array(rows).reshape(len(rows), n)
         self.allowed = {s: np.array([k >= 0.01 * t for k, t in zip(v, totals, strict=True)]) for s, v in scripts.items()}
         self.known = {s for s, a in self.allowed.items() if a.any()}
-        self.cache: dict[str, np.ndarray] = {}
-
-    def score(self, word: str) -> np.ndarray:
-        """Log likelihoods less their best, within the word's script."""
-        w = word.lower()
-        if (s := self.cache.get(w)) is not None:
-            return s
-        script = script_of(w)
-        if script not in self.known:
-            s = np.zeros(len(self.langs))
-        else:
-            grams = _grams(w)
-            s = sum(self.gram[g] if g in self.gram else self.floor[len(g) - 1] for g in grams) / 3
-            if w in self.words:
-                s = (s + self.words[w]) / 2
-            s = np.where(self.allowed[script], s, -1e3)
-            s = np.maximum(s - s.max(), -30.0)
-        if len(self.cache) >= CACHE:
-            self.cache = {}
-        self.cache[w] = s
-        return s
+        self.forget()
+
+    def forget(self) -> None:
+        """Empty the cache of word scores."""
+        self.cached: dict[str, int] = {}
+        self.table = np.empty((0, len(self.langs)))
+
+    def __getstate__(self) -> dict:
+        return {k: v for k, v in self.__dict__.items() if k not in ("cached", "table")}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__ |= state
+        self.forget()
+
+    def fresh(self, words: list[str]) -> np.ndarray:
+        """Scores of different lower-cased words: log likelihoods less their best, within each word's script."""
+        get, flat, starts = self.gram.get, [], []
+        for w in words:
+            starts.append(len(flat))
+            flat += [get(g, len(g) - 1) for g in _grams(w)]
+        out = np.add.reduceat(self.gram_rows[np.array(flat)], np.array(starts), axis=0) / 3
+        known = [(i, self.words[w]) for i, w in enumerate(words) if w in self.words]
+        if known:
+            i, at = np.array(known).T
+            out[i] = (out[i] + self.word_rows[at]) / 2
+        for i, script in enumerate(map(script_of, words)):
+            if script not in self.known:
+                out[i] = 0.0
+            elif not (allowed := self.allowed[script]).all():
+                out[i] = np.where(allowed, out[i], -1e3)
+        return np.maximum(out - out.max(axis=1, keepdims=True), -30.0)
+
+    def scores(self, words: list[str]) -> np.ndarray:
+        """A row of scores for each word, through the cache."""
+        parts = []
+        for i in range(0, len(words), CACHE // 2):
+            part = words[i : i + CACHE // 2]
+            missed = [w for w in dict.fromkeys(part) if w not in self.cached]
+            if missed:
+                if len(self.cached) + len(missed) > CACHE:
+                    self.forget()
+                    missed = list(dict.fromkeys(part))
+                first = len(self.cached)
+                if first + len(missed) > len(self.table):
+                    self.table = np.concatenate((self.table[:first], np.empty((max(4096, first, len(missed)), len(self.langs)))))
+                self.table[first : first + len(missed)] = self.fresh(missed)
+                self.cached.update(zip(missed, range(first, first + len(missed)), strict=True))
+            parts.append(self.table[np.fromiter(map(self.cached.__getitem__, part), dtype=np.int64, count=len(part))])
+        return np.concatenate(parts)
 
     def path(self, scores: np.ndarray) -> np.ndarray:
         """Language index of each word on the best path."""
         n, k = scores.shape
         best = int(scores.sum(axis=0).argmax())
-        gain = np.cumsum((scores - scores[:, best : best + 1]).max(axis=1))
+        if k == 1:
+            return np.zeros(n, dtype=np.int64)
+        gain = scores - scores[:, best : best + 1]
+        gain[:, best] = -np.inf
+        gain = np.cumsum(gain.max(axis=1))
         low = np.minimum.accumulate(np.concatenate(([0.0], gain[:-1])))
-        if k == 1 or (gain - low).max() <= SWITCH:
+        if (gain - low).max() <= SWITCH:
             return np.full(n, best)  # no span of other languages gains one switch
         back = np.empty((n, k), dtype=np.int32)
         v, own = scores[0].copy(), np.arange(k)
@@ -156,7 +198,7 @@ class Model:
         found = list(_WORD.finditer(text or ""))
         if not found or not self.langs:
             return []
-        path = self.path(np.array([self.score(m[0]) for m in found]))
+        path = self.path(self.scores([m[0].lower() for m in found]))
         out: list[list] = []
         for m, p in zip(found, path.tolist(), strict=True):
             if out and out[-1][2] == self.langs[p]:
@@ -169,8 +211,7 @@ class Model:
         words = _WORD.findall(text or "")
         if not words or not self.langs:
             return "und", 0.0
-        score = self.score
-        path = self.path(np.array([score(w) for w in words]))
+        path = self.path(self.scores([w.lower() for w in words]))
         letters = np.bincount(path, weights=np.fromiter(map(len, words), dtype=np.int64, count=len(words)), minlength=len(self.langs))
         top = int(letters.argmax())
         return self.langs[top], float(letters[top] / letters.sum())
