@@ -39,6 +39,14 @@ def test_moments(spark):
     assert [r["m1"], r["m2"], *(r[f"m{k}"] for k in (3, 4, 5))] == pytest.approx([x.mean(), x.var(), *((d**k).mean() / sd**k for k in (3, 4, 5))], abs=1e-4)
 
 
+def test_moments_equal_a_pandas_aggregate(spark):
+    from tidemark.operators.arrow import checked_moments
+
+    seg = seg_frame(spark, [1.0, 2.0, 2.5, 7.0, 11.0]).unionByName(seg_frame(spark, [3.0, 3.0], "b"))
+    own = {r["entity_id"]: round(r["m2"], 4) for r in features.moment_features(seg).collect()}
+    assert {r["entity_id"]: r["var"] for r in checked_moments(seg).collect()} == pytest.approx(own)
+
+
 def test_codes_and_sketches(spark):
     df = spark.range(1, 1001).select(F.lit("a").alias("entity_id"), F.col("id").cast("int").alias("seg_id"), F.col("id").cast("double").alias("x"))
     cuts = discretize.fit_cutoffs(df, ["x"])

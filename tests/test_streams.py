@@ -49,3 +49,41 @@ def test_sinks(spark, tmp_path):
     for lo in (0, 500):
         cuts(spark.range(lo, lo + 500).select(F.col("id").cast("double").alias("x")), lo)
     assert cuts.rows[0]["q2"] == pytest.approx(500, abs=20)
+
+
+def test_sessions_dedupe_and_modes(spark, sf, folder, tmp_path):
+    batch = spark.read.parquet(f"{sf}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    stream = lambda: streams.with_lateness(streams.events_stream(spark, folder))
+    streams.run_available(streams.stream_sessions(stream(), "6 hours"), "sessions", str(tmp_path / "s"))
+    key = lambda df: {(r["user_id"], r["start"], r["n"]) for r in df.collect() if r["user_id"] >= 0}
+    assert key(spark.table("sessions")) == key(streams.stream_sessions(batch, "6 hours"))
+    streams.run_available(streams.dedupe_stream(stream(), ["event_id"]), "once", str(tmp_path / "d"))
+    assert spark.table("once").where("event_id >= 0").count() == batch.count()
+    streams.run_available(stream().groupBy("event_type").count(), "totals", str(tmp_path / "t"), "complete")
+    assert {tuple(r) for r in spark.table("totals").where("event_type <> 'end'").collect()} == {tuple(r) for r in batch.groupBy("event_type").count().collect()}
+
+
+def test_joins_of_streams(spark, sf, folder, tmp_path):
+    batch = spark.read.parquet(f"{sf}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    stream = lambda: streams.with_lateness(streams.events_stream(spark, folder))
+    streams.run_available(streams.pair(stream(), stream(), "2 hours"), "pairs", str(tmp_path / "p"))
+    key = lambda df: {tuple(r) for r in df.collect() if r["user_a"] >= 0}
+    assert key(spark.table("pairs")) == key(streams.pair(batch, batch, "2 hours"))
+    names = spark.createDataFrame([(i, f"u{i}") for i in range(5)], "user_id long, name string")
+    streams.run_available(streams.enrich(stream(), names, "user_id"), "named", str(tmp_path / "n"))
+    assert spark.table("named").count() == batch.where("user_id < 5 AND user_id >= 0").count()
+
+
+def test_late_rows_are_dropped(spark, sf, tmp_path):
+    ev = spark.read.parquet(f"{sf}/events.parquet")
+    path = str(tmp_path / "in")
+    # rows are held against the watermark of the batch before last, so two files come first
+    middle = ev.agg(F.percentile_approx("event_id", 0.5)).first()[0]
+    ev.where(F.col("event_id") <= middle).coalesce(1).write.parquet(path)
+    ev.where(F.col("event_id") > middle).coalesce(1).write.mode("append").parquet(path)
+    late = ev.orderBy("ts").limit(7).withColumn("event_id", F.col("event_id") + 10**6)
+    late.coalesce(1).write.mode("append").parquet(path)
+    stream = streams.with_lateness(streams.events_stream(spark, path))
+    q = streams.run_available(streams.stream_windows(stream, "1 day"), "late_days", str(tmp_path / "c"))
+    dropped = sum(s["numRowsDroppedByWatermark"] for p in q.recentProgress for s in p["stateOperators"])
+    assert dropped >= 1

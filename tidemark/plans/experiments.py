@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tidemark.functions import histograms
-from tidemark.operators import baseline, cluster, discretize, features, measures, profile, score, segment
+from tidemark.operators import arrow, baseline, cluster, discretize, features, measures, profile, score, segment
 from tidemark.params import LONG, SHORT, ProfileParams
 from tidemark.plans import sqltext as t
 from tidemark.plans import stages
@@ -59,6 +59,9 @@ query("window_five_numbers", _with(_SQL["user"], select="SELECT entity_id, seq,
 query("block_envelope", _with(_SQL["supplier"], select="SELECT entity_id, seq, lo, hi FROM (SELECT entity_id, seq, min(value) OVER w AS lo, max(value) OVER w AS hi FROM sig WINDOW w AS (PARTITION BY entity_id ORDER BY seq ROWS BETWEEN 99 PRECEDING AND CURRENT ROW)) WHERE seq >= 100"))(
     lambda spark, d: segment.block_envelope(s.supplier_signal(spark, d), 100)
 )
+query("window_stats_arrow", _with(_SQL["user"], t.stats(SHORT), select="SELECT entity_id, seq, round(h, 6) AS h, round(h1, 6) AS h1, round(h2, 6) AS h2, round(h3, 6) AS h3, g FROM stats WHERE seq >= 12"))(
+    lambda spark, d: arrow.window_stats_arrow(s.user_signal(spark, d), SHORT).select("entity_id", "seq", *[F.round(c, 6).alias(c) for c in ("h", "h1", "h2", "h3")], "g")
+)
 _T = t.tests(SHORT)
 query("perceived_changes", _with(_SQL["user"], t.stats(SHORT, False), select=f"SELECT entity_id, seq, value FROM judged WHERE {_T['perceived']}"))(lambda spark, d: segment.perceived_changes(s.user_signal(spark, d), SHORT))
 query("perceived_changes_supplier", _with(_SQL["supplier"], t.stats(LONG, False), select=f"SELECT entity_id, seq, value FROM judged WHERE {t.tests(LONG)['perceived']}"))(lambda spark, d: segment.perceived_changes(s.supplier_signal(spark, d), LONG))
