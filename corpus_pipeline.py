@@ -19,17 +19,20 @@ from tidemark.llm.decontaminate import decontaminate
 from tidemark.llm.langid import fit, held_out, identify
 from tidemark.llm.neardup import deduplicate
 from tidemark.llm.pieces import encode
+from tidemark.plans.ship import ship
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     model = fit(held_out(docs).where("NOT held_out"))
     judged = identify(docs, model).where("lang_pred <> 'und'")
     return judged.withColumn("lang", F.coalesce("lang", "lang_pred")).select(*COLUMNS)
 
 
 def near_dups(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     return deduplicate(docs).select(*COLUMNS)
 
 
@@ -38,6 +41,7 @@ def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     return encode(docs.select(*COLUMNS), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
