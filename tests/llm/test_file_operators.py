@@ -224,7 +224,8 @@ def test_pigeonhole_keys_meet_within_the_radius():
             b = a.copy()
             for i in rng.choice(chunks * rows, min(radius, chunks * rows), replace=False):
                 b[i] += np.uint64(1)
-            assert set(neardup.chunk_keys(a, chunks, radius)) & set(neardup.chunk_keys(b, chunks, radius))
+            keys = neardup.chunk_keys(np.array([a, b]), chunks, radius)
+            assert set(keys[0]) & set(keys[1])
 
 
 def test_shingle_blocks(monkeypatch):

@@ -28,6 +28,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import combinations
 
 import numpy as np
@@ -66,18 +67,26 @@ def chunk_errors(chunks: int = CHUNKS, radius: int = RADIUS) -> list[int]:
     return [base - 1 + (i < more) for i in range(chunks)]
 
 
-def chunk_keys(sig: np.ndarray, chunks: int = CHUNKS, radius: int = RADIUS) -> np.ndarray:
-    """One key for each chunk and choice of symbols left out; chunks with e < 0 have none."""
-    rows = len(sig) // chunks
-    keys = []
+@lru_cache
+def _key_plan(chunks: int, rows: int, radius: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(labels, places of the symbols that stay) of all keys, by how many stay."""
+    by: dict[int, list[tuple[int, list[int]]]] = {}
     for c, e in enumerate(chunk_errors(chunks, radius)):
         if e >= 0:
             for n, kept in enumerate(combinations(range(rows), rows - e)):
-                k = np.uint64([c * 1000 + n])
-                for i in kept:
-                    k = mix(k * np.uint64(0x9E3779B97F4A7C15) + sig[c * rows + i : c * rows + i + 1])
-                keys.append(k)
-    return np.concatenate(keys)
+                by.setdefault(rows - e, []).append((c * 1000 + n, [c * rows + i for i in kept]))
+    return [(np.array([label for label, _ in x], dtype=np.uint64), np.array([at for _, at in x])) for x in by.values()]
+
+
+def chunk_keys(sigs: np.ndarray, chunks: int = CHUNKS, radius: int = RADIUS) -> np.ndarray:
+    """Of each signature (a row), one key for each chunk and choice of symbols left out; chunks with e < 0 have none."""
+    out = []
+    for labels, at in _key_plan(chunks, sigs.shape[1] // chunks, radius):
+        k = np.broadcast_to(labels, (len(sigs), len(labels)))
+        for i in range(at.shape[1]):
+            k = mix(k * np.uint64(0x9E3779B97F4A7C15) + sigs[:, at[:, i]])
+        out.append(k)
+    return np.concatenate(out, axis=1)
 
 
 def _set_digest(s: np.ndarray) -> bytes:
@@ -89,12 +98,14 @@ def signatures(docs: DataFrame, size: int = SHINGLE, chunks: int = CHUNKS, rows:
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            n, cls, keys = [], [], []
-            for text in b.column("text"):
+            n, cls, sigs = [], [], np.zeros((b.num_rows, chunks * rows), dtype=np.uint64)
+            for i, text in enumerate(b.column("text")):
                 s = shingle_set(text.as_py(), size)
                 n.append(len(s))
                 cls.append(_set_digest(s) if len(s) else None)
-                keys.append(chunk_keys(signature(s, chunks * rows), chunks, radius).view(np.int64) if len(s) else None)
+                if len(s):
+                    sigs[i] = signature(s, chunks * rows)
+            keys = [k if c else None for k, c in zip(chunk_keys(sigs, chunks, radius).view(np.int64), cls, strict=True)]
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(cls, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "cls", "keys"])
 
     return docs.select("doc_id", "text").mapInArrow(signed, "doc_id long, n_shingles long, cls binary, keys array<long>")
@@ -230,8 +241,11 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
 def deduplicate(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """docs with one row of each group: the smallest doc_id's, and of its repeated rows the first by text."""
     names = docs.columns
-    kept = near_duplicates(docs, size, percent).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    out = docs.join(kept, docs["doc_id"].eqNullSafe(kept["_kept"]), "left_semi")
+    kept = cut(near_duplicates(docs, size, percent).where("kept").groupBy(F.col("doc_id").alias("_kept")).agg(F.count("*").alias("_rows")))
+    out = docs.join(kept.select("_kept"), docs["doc_id"].eqNullSafe(kept["_kept"]), "left_semi")
+    if not kept.where("_rows > 1").limit(1).count():
+        return out
+    # only where rows share a doc_id is a choice among them, and so another shuffle, needed
     again = Window.partitionBy("doc_id", "_th").orderBy(F.xxhash64(*names))
     return out.withColumn("_th", F.xxhash64("text")).withColumn("_n", F.row_number().over(again)).where("_n = 1").select(*names)
 
