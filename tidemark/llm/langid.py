@@ -2,7 +2,7 @@
 
 Fit: word counts per language over all labelled texts, or where there are more than FIT_ROWS over a
 share of them by hash, FIT_ROWS on average, in any order of rows the same; the WORDS most frequent of each language give word
-likelihoods, and their letters' n-grams of 1 to 3 the likelihoods of unseen words.
+likelihoods, and their letters' n-grams of 2 and 3 the likelihoods of unseen words.
 A language's scripts are those that hold at least one letter in 100 of its words.
 
 Predict: words are runs of letters and marks. A word's script narrows the languages to those
@@ -76,7 +76,7 @@ def script_of(word: str) -> str:
 
 def _grams(word: str) -> list[str]:
     s = f"^{word[:40]}$"
-    return [s[i : i + n] for n in (1, 2, 3) for i in range(len(s) - n + 1)]
+    return [s[i : i + 3] for i in range(len(s) - 2)] + [s[i : i + 2] for i in range(len(s) - 1)]
 
 
 class Model:
@@ -95,16 +95,16 @@ class Model:
                 scripts[script_of(w)][i] += k
                 for g in _grams(w):
                     grams[i][g] += k
-        sums = [[sum(v for g, v in c.items() if len(g) == k) + 1 for k in (1, 2, 3)] for c in grams]
-        unseen = [np.array([math.log(0.5 / (sums[i][k] + 1)) for i in range(n)]) for k in range(3)]
-        rows = list(unseen)  # the first three rows stand for n-grams of that length that no language has
+        sums = [[sum(v for g, v in c.items() if len(g) == k) + 1 for k in (2, 3)] for c in grams]
+        unseen = [np.array([math.log(0.5 / (sums[i][k] + 1)) for i in range(n)]) for k in range(2)]
+        rows = list(unseen)  # the first two rows stand for n-grams of that length that no language has
         self.gram: dict[str, int] = {}
         for i, c in enumerate(grams):
             for g, v in c.items():
                 at = self.gram.setdefault(g, len(rows))
                 if at == len(rows):
-                    rows.append(unseen[len(g) - 1].copy())
-                rows[at][i] = math.log(v / sums[i][len(g) - 1])
+                    rows.append(unseen[len(g) - 2].copy())
+                rows[at][i] = math.log(v / sums[i][len(g) - 2])
         self.gram_rows = np.array(rows).reshape(len(rows), n)
         least = np.array([math.log(0.5 / t) for t in totals])
         rows, self.words = [], {}
@@ -136,8 +136,8 @@ class Model:
         get, flat, starts = self.gram.get, [], []
         for w in words:
             starts.append(len(flat))
-            flat += [get(g, len(g) - 1) for g in _grams(w)]
-        out = np.add.reduceat(self.gram_rows[np.array(flat)], np.array(starts), axis=0) / 3
+            flat += [get(g, len(g) - 2) for g in _grams(w)]
+        out = np.add.reduceat(self.gram_rows[np.array(flat)], np.array(starts), axis=0) / 2
         known = [(i, self.words[w]) for i, w in enumerate(words) if w in self.words]
         if known:
             i, at = np.array(known).T
@@ -208,10 +208,10 @@ class Model:
         return [tuple(x) for x in out]
 
     def predict(self, text: str | None) -> tuple[str, float]:
-        words = _WORD.findall(text or "")
+        words = _WORD.findall((text or "").lower())
         if not words or not self.langs:
             return "und", 0.0
-        path = self.path(self.scores([w.lower() for w in words]))
+        path = self.path(self.scores(words))
         letters = np.bincount(path, weights=np.fromiter(map(len, words), dtype=np.int64, count=len(words)), minlength=len(self.langs))
         top = int(letters.argmax())
         return self.langs[top], float(letters[top] / letters.sum())
