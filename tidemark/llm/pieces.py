@@ -15,7 +15,7 @@ So ids are those of the library for either type (held against it in the tests).
 model has them, or the unknown id.
 
 Where no piece holds a word mark after another character, each word is a commit point; ids of
-words up to CACHED_CHARS characters are kept in a cache of CACHE entries per worker.
+words up to CACHED_CHARS characters are kept in a cache of two generations of CACHE entries per worker.
 
 Defined cases: a null or empty text has no ids; repeated rows are encoded each; an empty table gives an
 empty result; other columns are ignored or passed on as each function says. A word mark that stands in a text decodes to a space.
@@ -38,7 +38,7 @@ from pyspark.sql import types as T
 from tidemark.llm.base import table
 
 MARK = "▁"
-CACHE, CACHED_CHARS = 300_000, 48
+CACHE, CACHED_CHARS, BEGINNING = 250_000, 48, 8
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 UNIGRAM, BPE = 1, 2
 
@@ -99,8 +99,15 @@ class Pieces:
         self.unknown = next((i for i, k in enumerate(self.kinds) if k == UNKNOWN), 0)
         self.least = min((self.scores[i] for i in self.ids.values()), default=0.0) - 10.0
         self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
+        lengths: dict[str, set[int]] = {}
+        for p in self.ids:
+            if len(p) > 1:
+                lengths.setdefault(p[-2:], set()).add(len(p))
+        self.ends = {e: tuple(sorted(n, reverse=True)) for e, n in lengths.items()}  # of pieces with these last two characters
         self.joined: dict[tuple[str, str], bool] = {}
+        self.beginnings: dict[str, str] = {}  # last pieces of words' beginnings, which many words share
         self.cache: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
         self.words = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 
     def merged(self, text: str) -> list[str]:
@@ -121,7 +128,7 @@ class Pieces:
         """Whether a then b is what the merges make of their text."""
         ok = self.joined.get((a, b))
         if ok is None:
-            if len(self.joined) >= CACHE:
+            if len(self.joined) >= 2 * CACHE:
                 self.joined.clear()
             ok = self.joined[a, b] = self.merged(a + b) == [a, b]
         return ok
@@ -181,13 +188,48 @@ class Pieces:
                     text, last, best = text[at:], [0, *last[at + 1 :]], [x - best[at] for x in best[at:]]
         yield from path(len(text))
 
+    def short(self, word: str) -> list[str]:
+        """segments() of a BPE word that is shorter than the window, and so is committed at its end."""
+        ids, joined, ends, size = self.ids, self.joined, self.ends, len(word)
+        last = [""] * (size + 1)  # the last piece of the best segmentation that ends at each boundary
+        known, first = self.beginnings, 1
+        while first <= size and (p := known.get(word[:first])):
+            last[first] = p
+            first += 1
+        for i in range(first, size + 1):
+            for n in ends.get(word[i - 2 : i], ()):
+                j = i - n
+                if j >= 0:
+                    p = word[j:i]
+                    if p in ids:
+                        if not j:
+                            break
+                        ok = joined.get((last[j], p))
+                        if self.compatible(last[j], p) if ok is None else ok:
+                            break
+            else:
+                p = word[i - 1]
+            last[i] = p
+            if i <= BEGINNING:
+                if len(known) >= 2 * CACHE:
+                    known.clear()
+                known[word[:i]] = p
+        out, i = [], size
+        while i:
+            out.append(last[i])
+            i -= len(last[i])
+        return out[::-1]
+
     def word(self, word: str) -> tuple[int, ...]:
         found = self.cache.get(word)
         if found is None:
-            found = tuple(n for p in self.segments(word) for n in self.piece_ids(p))
+            found = self.older.get(word)
+            if found is None:
+                ids, pieces = self.ids, self.short(word) if self.type == BPE and len(word) <= CACHED_CHARS else self.segments(word)
+                found = tuple(n for p in pieces for n in ((ids[p],) if p in ids else self.piece_ids(p)))
             if len(word) <= CACHED_CHARS:
                 if len(self.cache) >= CACHE:
-                    self.cache = {}
+                    self.older, self.cache = self.cache, {}
                 self.cache[word] = found
         return found
 
@@ -199,8 +241,9 @@ class Pieces:
     def encode(self, text: str | None) -> array:
         out, text = array("i"), self.normal(text or "")
         if self.by_word:
+            get, word = self.cache.get, self.word
             for m in self.words.finditer(text):
-                out.extend(self.word(m[0]))
+                out.extend(get(m[0]) or word(m[0]))
         else:
             for p in self.segments(text):
                 out.extend(self.piece_ids(p))
