@@ -1,7 +1,7 @@
 """A corpus pipeline of four operators; each stage's rows are written and read as the next one's documents.
 
 language    documents without a letter or text (`und`) go; lang is set where it was null
-near_dups   one document of each near-duplicate group stays
+near_dups   one document of each near-duplicate group stays; pairs of likeness NEAR percent or more are linked
 benchmark   documents that hold a benchmark window go
 pieces      the kept documents, encoded (ids) and checked by decoding
 """
@@ -21,6 +21,8 @@ from tidemark.llm.neardup import deduplicate
 from tidemark.llm.pieces import encode
 from tidemark.plans.ship import ship
 
+#: Least likeness, in percent, of near duplicates in the corpus; op10 by itself has 85.
+NEAR = 80
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -33,7 +35,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dups(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    return deduplicate(docs).select(*COLUMNS)
+    return deduplicate(docs, percent=NEAR).select(*COLUMNS)
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -7,7 +7,7 @@
    one of the chunks: RADIUS - CHUNKS + 1 chunks with one error more than the others. A
    chunk with e errors is entered once for each choice of e symbols left out. All
    pairs within that distance so meet in a bucket, and pairs beyond it often do: with the defaults, a
-   pair of Jaccard likeness 0.85 meets nowhere with a chance of 5e-6 and one of 0.9 with less than 1e-7.
+   pair of Jaccard likeness 0.80 meets nowhere with a chance of 1.4e-4, one of 0.85 of 5e-6 and one of 0.9 with less than 1e-7.
 3. Buckets with the same members are searched once. A bucket of more than BLOCK members is cut
    into blocks, and each two blocks go to a task of their own; nothing is capped.
    A task has the full sets and finds all its true links exactly, but reports, for
