@@ -1,18 +1,19 @@
 """HTML extraction by nearest-URL page differencing, with the page's own structure as referee.
 
 Pages are put in order by host, path and id; each is paired with the one before it on its host (the first
-with the one after). The lines (blocks of text) of a pair are aligned by a longest
+with the one after). Pages next to each other with the same lines are copies, which would say that all is
+template: they are passed over for the next that differs. The lines (blocks of text) of every pair are aligned by a longest
 common subsequence, and what both share is template text and deleted.
 
 Alone, differencing can't give right results: menus and adverts can differ from page to page, and articles
 can share lines (copies, quotations). So each line also has a role from the markup it stands in:
   furniture  menus, page headers, footers, sidebars, notices, adverts, forms, reader comments: deleted always;
   main       inside <article>, <main> or role=main and not furniture: kept also where shared;
-  body       the rest: deleted where shared, and deleted where the page has main lines.
+  body       the rest: deleted where shared, also beside main lines.
 Scripts, styles, templates, the head and markup are no lines.
 
-Order of pages: a range-partitioned sort of keys only, whose row numbers are global after a
-count per partition (the driver sees one number per partition). Line digests, not pages, travel to the neighbour;
+Order of pages: a range-partitioned sort of keys only, in whose partitions each page finds the one before; what a partition
+needs of those before it is one row of each (the driver sees that row). Line digests, not pages, travel to the neighbour;
 blocks are compressed before the one shuffle that joins them to it.
 
 Defined cases: a null html is an empty page with an empty text; a null url has host and path ""; a page alone
@@ -27,6 +28,7 @@ import json
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
@@ -167,37 +169,91 @@ def shared_lines(a: list[int], b: list[int]) -> set[int]:
 
 def main_text(found: list[tuple[int, str]], other: list[int] | None) -> str:
     """The text that stays of a page's blocks, given the line digests of its nearest page."""
-    if any(r == MAIN for r, _ in found):
-        return "\n".join(t for r, t in found if r == MAIN)
     shared = shared_lines([line_digest(t) for _, t in found], other) if other else set()
-    return "\n".join(t for i, (r, t) in enumerate(found) if r == BODY and i not in shared)
+    return "\n".join(t for i, (r, t) in enumerate(found) if r == MAIN or r == BODY and i not in shared)
 
 
 def _keyed(pages: DataFrame) -> DataFrame:
     return pages.select("page_id", "url", "html", F.xxhash64("page_id", "url", "html").alias("k"))
 
 
+def _before(rows: Iterator[tuple], carry: tuple | None) -> Iterator[tuple]:
+    """(k, host, near, first) of pages (k, host, same) in order. near: the last page before on the host that has other lines, or null;
+    first: whether this page is the first on its host with other lines than the host's first pages.
+
+    carry: (host, same, k, near) of the page before these rows."""
+    host, same, last, near = carry or (None, None, None, None)
+    for k, h, s in rows:
+        first = h == host and s != same and near is None
+        if h != host:
+            near = None
+        elif s != same:
+            near = last
+        host, same, last = h, s, k
+        yield k, h, near, first
+
+
+def _carried(ends: dict[int, dict], parts: int) -> dict[int, tuple | None]:
+    """Of each partition what _before() needs of those before it. ends: of each partition with rows its first and last page and, where it
+    has pages of more than one kind, the last one's near."""
+    out, carry = {}, None
+    for p in range(parts):
+        out[p] = carry
+        if e := ends.get(p):
+            near = e["near"]
+            if e["one"]:
+                near = None if carry is None or carry[0] != e["host"] else carry[3] if carry[1] == e["same"] else carry[2]
+            carry = (e["host"], e["same"], e["k"], near)
+    return out
+
+
 def nearest_pages(pages: DataFrame) -> DataFrame:
-    """(k, near): of each page and the page to compare it with. pages: as _keyed() gives it."""
+    """(k, near): of each page and the page to compare it with. pages: (k, page_id, url, same), same being a digest of the lines."""
     host = ascii_lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"://([^/?#]*)", 1))
     path = F.regexp_extract(F.coalesce("url", F.lit("")), r"://[^/?#]*([^?#]*)", 1)
-    keys = pages.select("k", "page_id", host.alias("host"), path.alias("path")).dropDuplicates(["k"])
+    keys = pages.select("k", "page_id", host.alias("host"), path.alias("path"), "same").dropDuplicates(["k"])
     order = ["host", "path", "page_id", "k"]
     placed = keys.repartitionByRange(partitions(pages.sparkSession), *order).sortWithinPartitions(*order)
-    placed = cut(placed.select("k", "host", F.monotonically_increasing_id().alias("at")))
-    part, row = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
-    counts = {r["p"]: r["n"] for r in placed.groupBy(part.cast("int").alias("p")).agg(F.count("*").alias("n")).collect()}  # a row per partition
-    offsets, total = [], 0
-    for p in range(max(counts, default=0) + 1):
-        offsets.append(total)
-        total += counts.get(p, 0)
-    numbered = placed.select("k", "host", (F.get(F.array(*[F.lit(x).cast("long") for x in offsets]), part.cast("int")) + row).alias("i"))
-    before = numbered.select(F.col("k").alias("near"), F.col("host").alias("near_host"), (F.col("i") + 1).alias("i"))
-    paired = numbered.join(before, "i", "left").select("k", "host", "i", F.when(F.col("host") == F.col("near_host"), F.col("near")).alias("near"))
-    first = paired.where(F.col("near").isNull()).select("k", "host", (F.col("i") + 1).alias("i"))
-    after = numbered.select(F.col("k").alias("near"), F.col("host").alias("near_host"), "i")
-    first = first.join(after, "i").where(F.col("host") == F.col("near_host")).select("k", "near")
-    return paired.where(F.col("near").isNotNull()).select("k", "near").unionByName(first)
+    placed = cut(placed.select("k", "host", "same", F.monotonically_increasing_id().alias("at")))
+
+    def rows(b: pa.RecordBatch) -> Iterator[tuple]:
+        return zip(b.column("k").to_pylist(), b.column("host").to_pylist(), b.column("same").to_pylist(), strict=True)
+
+    def ending(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, state, one = None, None, True
+        for b in batches:
+            for k, h, s in rows(b):
+                if state is None:
+                    part, state = b.column("at")[0].as_py() >> 33, (h, s, k, None)
+                    continue
+                if (h, s) != state[:2]:
+                    # within the first run near is not known here, so the page that ends it is
+                    one, near = False, state[2] if h == state[0] else None
+                else:
+                    near = state[3]
+                state = (h, s, k, near)
+        if state:
+            yield pa.RecordBatch.from_pylist([{"p": part, "host": state[0], "same": state[1], "k": state[2], "near": state[3], "one": one}], pa.schema([("p", pa.int64()), ("host", pa.string()), ("same", pa.int64()), ("k", pa.int64()), ("near", pa.int64()), ("one", pa.bool_())]))
+
+    ends = {r["p"]: r.asDict() for r in placed.mapInArrow(ending, "p long, host string, same long, k long, near long, one boolean").collect()}  # a row per partition
+    carried = _carried(ends, max(ends, default=-1) + 1)
+
+    def paired(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        carry, begun = None, False
+        for b in batches:
+            if not b.num_rows:
+                continue
+            if not begun:
+                carry, begun = carried[b.column("at")[0].as_py() >> 33], True
+            found = list(_before(rows(b), carry))
+            k, h, near, first = map(list, zip(*found, strict=True))
+            carry = (h[-1], b.column("same")[-1].as_py(), k[-1], near[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(h, pa.string()), pa.array(near, pa.int64()), pa.array(first, pa.bool_())], ["k", "host", "near", "first"])
+
+    found = placed.mapInArrow(paired, "k long, host string, near long, first boolean")
+    after = found.where("first").select("host", F.col("k").alias("near"))
+    begin = found.where(F.col("near").isNull()).select("k", "host").join(after, "host").select("k", "near")
+    return found.where(F.col("near").isNotNull()).select("k", "near").unionByName(begin)
 
 
 def extract(pages: DataFrame) -> DataFrame:
@@ -207,7 +263,8 @@ def extract(pages: DataFrame) -> DataFrame:
     def digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lines = [[line_digest(t) for _, t in blocks(x.as_py())] for x in b.column("html")]
-            yield pa.RecordBatch.from_arrays([b.column("k"), pa.array(lines, pa.list_(pa.int64()))], ["near", "lines"])
+            same = [xxhash.xxh64_intdigest(np.array(x, dtype=np.int64).tobytes()) - (1 << 63) for x in lines]
+            yield pa.RecordBatch.from_arrays([b.column("k"), b.column("page_id").cast(pa.int64()), b.column("url"), pa.array(lines, pa.list_(pa.int64())), pa.array(same, pa.int64())], ["k", "page_id", "url", "lines", "same"])
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         z = zstandard.ZstdCompressor(level=3)
@@ -221,8 +278,9 @@ def extract(pages: DataFrame) -> DataFrame:
             out = [main_text([tuple(p) for p in json.loads(z.decompress(x.as_py()))], o.as_py()) for x, o in zip(b.column("blocks"), b.column("lines"), strict=True)]
             yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(out, pa.string()), pa.array([len(t) for t in out], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
-    lines = pages.select("k", "html").mapInArrow(digests, "near long, lines array<long>").dropDuplicates(["near"])
-    theirs = nearest_pages(pages).join(lines, "near").select("k", "lines")
+    lined = cut(pages.mapInArrow(digests, "k long, page_id long, url string, lines array<long>, same long"))
+    lines = lined.select(F.col("k").alias("near"), "lines").dropDuplicates(["near"])
+    theirs = nearest_pages(lined).join(lines, "near").select("k", "lines")
     own = pages.select("k", "page_id", "url", "html").mapInArrow(packed, "k long, page_id long, url string, blocks binary")
     return own.join(theirs, "k", "left").select("page_id", "url", "blocks", "lines").mapInArrow(texts, "page_id long, url string, text string, n_chars long")
 
