@@ -5,7 +5,8 @@ share of them by hash, FIT_ROWS on average, in any order of rows the same; the W
 likelihoods, and their letters' n-grams of 2 and 3 the likelihoods of unseen words.
 A language's scripts are those that hold at least one letter in 100 of its words.
 
-Predict: words are runs of letters and marks. A word's script narrows the languages to those
+Predict: words are runs of letters and marks, cut into consecutive pieces where the script changes and after PIECE
+letters (letters and marks of no known script go with those before them); all pieces count, in fit as well. A word's script narrows the languages to those
 that have it (a word of an unknown script scores alike for all). The best path over a text's words pays
 SWITCH for each change of language; runs of one language are spans. The answer is the language with
 most letters in its spans, ties to the first by name; the score is its share of the letters.
@@ -21,6 +22,7 @@ import math
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +37,7 @@ FIT_ROWS = 10_000
 WORDS = 20_000
 CACHE = 300_000
 SWITCH = 12.0
+PIECE = 40
 _WORD = regex.compile(r"[\p{L}\p{M}]+")
 #: First and last code points of scripts' letter ranges.
 SCRIPTS = {
@@ -61,6 +64,26 @@ SCRIPTS = {
 }
 
 
+
+
+def _class(ranges: tuple[tuple[int, int], ...]) -> str:
+    return "".join(f"{chr(a)}-{chr(b)}" for a, b in ranges)
+
+
+_NONE = "[^" + "".join(map(_class, SCRIPTS.values())) + "]"
+#: One piece of a run of letters, in the syntax that Python and Java share.
+_PIECES = "|".join(f"[{_class(x)}](?:[{_class(x)}]|{_NONE}){{0,{PIECE - 1}}}" for x in SCRIPTS.values()) + f"|{_NONE}{{1,{PIECE}}}"
+_PIECE = regex.compile(_PIECES)
+
+
+@lru_cache(maxsize=1 << 17)
+def pieces(word: str) -> tuple[str, ...]:
+    """A run of letters, cut where its script changes and after PIECE letters."""
+    if len(word) <= PIECE and word.isascii():
+        return (word,)
+    return tuple(_PIECE.findall(word))
+
+
 @lru_cache(maxsize=1 << 16)
 def _script(c: str) -> str | None:
     n = ord(c)
@@ -75,7 +98,7 @@ def script_of(word: str) -> str:
 
 
 def _grams(word: str) -> list[str]:
-    s = f"^{word[:40]}$"
+    s = f"^{word}$"
     return [s[i : i + 3] for i in range(len(s) - 2)] + [s[i : i + 2] for i in range(len(s) - 1)]
 
 
@@ -195,22 +218,24 @@ class Model:
 
     def spans(self, text: str | None) -> list[tuple[int, int, str]]:
         """(first, last + 1, language) of each run of words, as places in the text."""
-        found = list(_WORD.finditer(text or ""))
+        found = [(m.start() + p.start(), p) for m in _WORD.finditer(text or "") for p in _PIECE.finditer(m[0])]
         if not found or not self.langs:
             return []
-        path = self.path(self.scores([m[0].lower() for m in found]))
+        path = self.path(self.scores([p[0].lower() for _, p in found]))
         out: list[list] = []
-        for m, p in zip(found, path.tolist(), strict=True):
+        for (at, m), p in zip(found, path.tolist(), strict=True):
             if out and out[-1][2] == self.langs[p]:
-                out[-1][1] = m.end()
+                out[-1][1] = at + len(m[0])
             else:
-                out.append([m.start(), m.end(), self.langs[p]])
+                out.append([at, at + len(m[0]), self.langs[p]])
         return [tuple(x) for x in out]
 
     def predict(self, text: str | None) -> tuple[str, float]:
         words = _WORD.findall((text or "").lower())
         if not words or not self.langs:
             return "und", 0.0
+        if not text.isascii() or len(max(words, key=len)) > PIECE:
+            words = list(chain.from_iterable(map(pieces, words)))
         path = self.path(self.scores(words))
         letters = np.bincount(path, weights=np.fromiter(map(len, words), dtype=np.int64, count=len(words)), minlength=len(self.langs))
         top = int(letters.argmax())
@@ -228,7 +253,7 @@ def fit(labelled: DataFrame, rows: int = FIT_ROWS, words: int = WORDS) -> Model:
     total = some.count()
     if total > rows:
         some = some.where(F.col("h") < F.lit(round(rows / total * (1 << 20))))
-    counted = some.select("lang", F.explode(matches(F.lower("text"), r"[\p{L}\p{M}]+")).alias("w")).groupBy("lang", "w").count()
+    counted = some.select("lang", F.explode(matches(F.lower("text"), r"[\p{L}\p{M}]+")).alias("w")).select("lang", F.explode(matches(F.col("w"), _PIECES)).alias("w")).groupBy("lang", "w").count()
     top = _top(counted, words)
     counts: dict[str, dict[str, int]] = defaultdict(dict)
     for row in top.toLocalIterator():
