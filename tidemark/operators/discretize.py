@@ -12,14 +12,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 DIGITS = 6
-EXACT_ROWS = 10_000_000
 
 
-def fit_cutoffs(df: DataFrame, columns: Sequence[str], exact: bool | None = None, version: int = 1) -> DataFrame:
-    """(feature, lo, q1, q2, q3, hi, version). exact: interpolated percentiles; else KLL sketches, whose memory doesn't grow
-    (None: exact up to EXACT_ROWS rows, by a count)."""
-    if exact is None:
-        exact = df.limit(EXACT_ROWS + 1).count() <= EXACT_ROWS
+def fit_cutoffs(df: DataFrame, columns: Sequence[str], exact: bool = True, version: int = 1) -> DataFrame:
+    """(feature, lo, q1, q2, q3, hi, version). exact: interpolated percentiles, at any number of rows; else KLL sketches, whose memory doesn't grow."""
     at = F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75))
     if exact:
         stats = df.agg(*[F.percentile(c, at).alias(c) for c in columns])
