@@ -1,8 +1,8 @@
 """Clustering of coded segments: complete linkage over the different codes, and its variants.
 
-Codes are few next to segments (at most 6^8), so segments are counted per code and only codes come to the driver, at most
-MAX_CODES of them (checked); beyond that a greedy cover of radius r stands in for them, found on codes chosen by hash, which
-raises any cluster's diameter by 2r at most.
+Codes are few next to segments (at most 6^8), so segments are counted per code and only codes come to the driver, all of them.
+Up to MAX_CODES their distances are held as a table; beyond that the distances of one cluster at a time are computed from the
+points, so memory grows with the number of codes, time with its square at least, and the result is the same.
 """
 
 from __future__ import annotations
@@ -23,45 +23,90 @@ def distinct_codes(coded: DataFrame, columns: Sequence[str]) -> DataFrame:
     return coded.groupBy(*columns).agg(F.count("*").alias("n"))
 
 
-def _gathered(coded: DataFrame, columns: Sequence[str], limit: int, radius: float) -> tuple[np.ndarray, np.ndarray]:
-    """Codes and multiplicities in sorted order, or covers of them where there are more than limit."""
-    codes = distinct_codes(coded, columns)
-    while codes.limit(limit + 1).count() > limit:
-        picked = codes.orderBy(F.xxhash64(*columns)).limit(limit // 4).select(F.array(*[F.col(c).cast("double") for c in columns]).alias("x")).collect()
-        centres: list[list[float]] = []
-        for row in picked:
-            if all(np.linalg.norm(np.subtract(row["x"], c)) > radius for c in centres):
-                centres.append(list(row["x"]))
-        x = F.array(*[F.col(c).cast("double") for c in columns])
-        near = _nearest(x, centres)
-        at = F.when(near["d"] <= radius * radius, F.get(F.array(*[F.array(*[F.lit(float(v)) for v in c]) for c in centres]), near["i"])).otherwise(x)
-        codes = codes.select(at.alias("x"), "n").groupBy("x").agg(F.sum("n").alias("n")).select(*[F.col("x")[i].alias(c) for i, c in enumerate(columns)], "n")
-        radius *= 2
-    rows = sorted(codes.select(*columns, "n").collect())
+def _gathered(coded: DataFrame, columns: Sequence[str]) -> tuple[np.ndarray, np.ndarray]:
+    """All codes and multiplicities in sorted order."""
+    rows = sorted(distinct_codes(coded, columns).select(*columns, "n").collect())
     return np.array([r[:-1] for r in rows], dtype=float).reshape(len(rows), len(columns)), np.array([r[-1] for r in rows], dtype=float)
 
 
-def _nearest(x: Column, centres: Sequence[Sequence[float]], metric: str = "euclidean") -> Column:
-    """struct(d, i): smallest squared (or Manhattan) distance to a centre and its index; ties to the lower index."""
-    dist = squared_distance if metric == "euclidean" else manhattan_distance
-    return F.array_min(F.array(*[F.struct(dist(x, F.array(*[F.lit(float(v)) for v in c])).alias("d"), F.lit(i).alias("i")) for i, c in enumerate(centres)]))
+class _Table:
+    """Distances between clusters, held for all pairs."""
+
+    def __init__(self, points: np.ndarray, weights: np.ndarray, linkage: str, metric: str):
+        diff = points[:, None, :] - points[None, :, :]
+        d = np.sqrt((diff**2).sum(axis=2)) if metric == "euclidean" else np.abs(diff).sum(axis=2)
+        self.d, self.size, self.linkage = d.astype(float), weights.astype(float), linkage
+        np.fill_diagonal(self.d, np.inf)
 
+    def row(self, a: int) -> np.ndarray:
+        return self.d[a]
 
-def dendrogram(points: np.ndarray, weights: np.ndarray, linkage: str = "complete", metric: str = "euclidean") -> list[tuple[float, int, int]]:
-    """Merges (height, a, b) of clusters named by their first point, in the order they happen. Nearest-neighbour chain, ties to lower names."""
+    def merge(self, keep: int, gone: int) -> None:
+        d, size = self.d, self.size
+        if self.linkage == "complete":
+            new = np.maximum(d[keep], d[gone])
+        elif self.linkage == "single":
+            new = np.minimum(d[keep], d[gone])
+        else:
+            new = (size[keep] * d[keep] + size[gone] * d[gone]) / (size[keep] + size[gone])
+        size[keep] += size[gone]
+        d[keep], d[:, keep] = new, new
+        d[keep, keep] = np.inf
+        d[gone], d[:, gone] = np.inf, np.inf
+
+
+class _Rows:
+    """Distances from one cluster to all others, computed from the points when asked for."""
+
+    def __init__(self, points: np.ndarray, weights: np.ndarray, linkage: str, metric: str):
+        self.points, self.weights, self.linkage, self.metric = points, weights.astype(float), linkage, metric
+        self.of, self.members, self.size = np.arange(len(points)), [np.array([i]) for i in range(len(points))], weights.astype(float)
+        self.block = max(1, (1 << 22) // max(1, points.size))
+
+    def row(self, a: int) -> np.ndarray:
+        n, total = len(self.points), None
+        for i in range(0, len(self.members[a]), self.block):
+            own = self.members[a][i : i + self.block]
+            diff = self.points[own][:, None, :] - self.points[None, :, :]
+            d = np.sqrt((diff**2).sum(axis=2)) if self.metric == "euclidean" else np.abs(diff).sum(axis=2)
+            if self.linkage == "complete":
+                total = d.max(axis=0) if total is None else np.maximum(total, d.max(axis=0))
+            elif self.linkage == "single":
+                total = d.min(axis=0) if total is None else np.minimum(total, d.min(axis=0))
+            else:
+                total = self.weights[own] @ d + (0 if total is None else total)
+        if self.linkage == "complete":
+            out = np.zeros(n)
+            np.maximum.at(out, self.of, total)
+        elif self.linkage == "single":
+            out = np.full(n, np.inf)
+            np.minimum.at(out, self.of, total)
+        else:
+            out = np.bincount(self.of, weights=self.weights * total, minlength=n) / (self.size[a] * self.size)
+        out[a] = np.inf
+        return out
+
+    def merge(self, keep: int, gone: int) -> None:
+        self.of[self.members[gone]] = keep
+        self.members[keep] = np.concatenate((self.members[keep], self.members[gone]))
+        self.members[gone] = self.members[gone][:0]
+        self.size[keep] += self.size[gone]
+
+
+def dendrogram(points: np.ndarray, weights: np.ndarray, linkage: str = "complete", metric: str = "euclidean", limit: int = MAX_CODES) -> list[tuple[float, int, int]]:
+    """Merges (height, a, b) of clusters named by their first point, in the order they happen. Nearest-neighbour chain, ties to lower names.
+
+    limit: up to so many points all distances are held."""
     n = len(points)
-    diff = points[:, None, :] - points[None, :, :]
-    d = np.sqrt((diff**2).sum(axis=2)) if metric == "euclidean" else np.abs(diff).sum(axis=2)
-    d = d.astype(float)
-    np.fill_diagonal(d, np.inf)
-    alive, size, merges = np.ones(n, dtype=bool), weights.copy(), []
+    near = (_Table if n <= limit else _Rows)(points, weights, linkage, metric)
+    alive, left, merges = np.ones(n, dtype=bool), n, []
     chain: list[int] = []
-    while alive.sum() > 1:
+    while left > 1:
         if not chain:
-            chain.append(int(np.flatnonzero(alive)[0]))
+            chain.append(int(alive.argmax()))
         while True:
             a = chain[-1]
-            row = np.where(alive, d[a], np.inf)
+            row = np.where(alive, near.row(a), np.inf)
             b = int(row.argmin())
             if len(chain) > 1 and row[chain[-2]] <= row[b]:
                 b = chain[-2]
@@ -69,18 +114,10 @@ def dendrogram(points: np.ndarray, weights: np.ndarray, linkage: str = "complete
             chain.append(b)
         chain = chain[:-2]
         keep, gone = min(a, b), max(a, b)
-        merges.append((float(d[a, b]), keep, gone))
-        if linkage == "complete":
-            new = np.maximum(d[keep], d[gone])
-        elif linkage == "single":
-            new = np.minimum(d[keep], d[gone])
-        else:
-            new = (size[keep] * d[keep] + size[gone] * d[gone]) / (size[keep] + size[gone])
-        size[keep] += size[gone]
+        merges.append((float(row[b]), keep, gone))
+        near.merge(keep, gone)
         alive[gone] = False
-        d[keep], d[:, keep] = new, new
-        d[keep, keep] = np.inf
-        d[gone], d[:, gone] = np.inf, np.inf
+        left -= 1
     return sorted(merges, key=lambda m: m[0])
 
 
@@ -105,15 +142,15 @@ def _centres(points: np.ndarray, weights: np.ndarray, of: Sequence[int]) -> list
     return [list(np.average(points[of == k], axis=0, weights=weights[of == k])) for k in range(of.max() + 1 if len(of) else 0)]
 
 
-def complete_linkage(coded: DataFrame, columns: Sequence[str], q: int = 4, linkage: str = "complete", metric: str = "euclidean", cover_radius: float = 1.0, limit: int = MAX_CODES) -> list[list[float]]:
-    """Centroids (means over segments) of q clusters."""
-    points, weights = _gathered(coded, columns, limit, cover_radius)
-    return _centres(points, weights, cut(len(points), dendrogram(points, weights, linkage, metric), q))
+def complete_linkage(coded: DataFrame, columns: Sequence[str], q: int = 4, linkage: str = "complete", metric: str = "euclidean", limit: int = MAX_CODES) -> list[list[float]]:
+    """Centroids (means over segments) of q clusters. limit: up to so many codes all distances are held; the result is the same."""
+    points, weights = _gathered(coded, columns)
+    return _centres(points, weights, cut(len(points), dendrogram(points, weights, linkage, metric, limit), q))
 
 
-def kmeans(coded: DataFrame, columns: Sequence[str], q: int = 4, seed: int = 7, limit: int = MAX_CODES) -> list[list[float]]:
+def kmeans(coded: DataFrame, columns: Sequence[str], q: int = 4, seed: int = 7) -> list[list[float]]:
     """Centroids by weighted Lloyd steps from a seeded D-squared start."""
-    points, weights = _gathered(coded, columns, limit, 1.0)
+    points, weights = _gathered(coded, columns)
     of, _ = lloyd(points, weights, plus_plus(points, weights, q, seed))
     return _centres(points, weights, of)
 
@@ -146,7 +183,7 @@ def lloyd(points: np.ndarray, weights: np.ndarray, centres: np.ndarray, rounds:
 
 def sweep_q(coded: DataFrame, columns: Sequence[str], moments: DataFrame, moment_columns: Sequence[str], qs: Iterable[int] = range(1, 11), tau: float = 1.0) -> list[dict]:
     """Per q: anchors found, least distance between centroids, different moment codes of their nearest segments, whether they degenerate."""
-    points, weights = _gathered(coded, columns, MAX_CODES, 1.0)
+    points, weights = _gathered(coded, columns)
     merges, out = dendrogram(points, weights), []
     for q in qs:
         centres = _centres(points, weights, cut(len(points), merges, q))
