@@ -40,7 +40,7 @@ def fingerprints(assigned: DataFrame, q: int, min_segments: int = 1) -> DataFram
 
 def seed_rows(q: int, seeding: str = "binary", normalize: bool = False, seed: int = 7, fps: DataFrame | None = None) -> list[list[float]]:
     """2^q - 1 starting profiles: every 0/1 pattern but the empty one (the first anchor is the highest bit), random points
-    of the simplex, or fingerprints drawn as k-means++ does from up to 2,000 of them chosen by hash."""
+    of the simplex, or fingerprints drawn as k-means++ does from all of them."""
     n = 2**q - 1
     if seeding == "binary":
         rows = [[float(k >> (q - j) & 1) for j in range(1, q + 1)] for k in range(1, n + 1)]
@@ -50,17 +50,28 @@ def seed_rows(q: int, seeding: str = "binary", normalize: bool = False, seed: in
             x = [rng.expovariate(1.0) for _ in range(q)]
             rows.append([v / sum(x) for v in x])
     elif seeding == "kmeans++":
-        import numpy as np
-
-        from tidemark.operators.cluster import plus_plus
-
-        some = sorted(tuple(r) for r in fps.orderBy(F.xxhash64("entity_id"), "entity_id").limit(2_000).select(*[f"f{j}" for j in range(1, q + 1)]).collect())
-        rows = plus_plus(np.array(some), np.ones(len(some)), n, seed).tolist()
+        rows = _drawn(fps, n, q, seed)
     else:
         raise ValueError("seeding is binary, random or kmeans++")
     return [[v / sum(r) for v in r] for r in rows] if normalize else rows
 
 
+def _drawn(fps: DataFrame, n: int, q: int, seed: int) -> list[list[float]]:
+    """Up to n fingerprints, each drawn from all with chances in proportion to the squared distance from the nearest before.
+
+    Every fingerprint has an exponential waiting time of its chance as rate, from a hash; the shortest wins. One row a draw comes to the driver."""
+    rows: list[list[float]] = []
+    while len(rows) < n:
+        u = (F.pmod(F.xxhash64("entity_id", F.lit(seed), F.lit(len(rows))), F.lit(1 << 52)) + F.lit(0.5)) / F.lit(float(1 << 52))
+        far = F.array_min(F.array(*[squared_distance(_fp(q), F.array(*[F.lit(float(v)) for v in r])) for r in rows])) if rows else F.lit(1.0)
+        timed = fps.select("entity_id", _fp(q).alias("f"), far.alias("w"), u.alias("u")).where("w > 0")
+        won = timed.agg(F.min(F.struct((-F.log("u") / F.col("w")).alias("t"), "entity_id", "f")).alias("m")).first()["m"]
+        if won is None:
+            break
+        rows.append([float(v) for v in won["f"]])
+    return rows
+
+
 def seed_profiles(spark: SparkSession, q: int) -> DataFrame:
     """(class_id, p1..pq): the binary seeds, by shifts of the class number."""
     bit = lambda j: F.shiftright("class_id", q - j).bitwiseAND(F.lit(1)).cast("double")
@@ -93,12 +104,17 @@ def _means(members: DataFrame, old: Sequence[Sequence[float]], q: int) -> tuple[
     return [[rows[k + 1][f"p{j}"] for j in range(1, q + 1)] if k + 1 in rows else list(o) for k, o in enumerate(old)], [rows[k + 1]["n"] if k + 1 in rows else 0 for k in range(len(old))]
 
 
+def _same(a: Sequence[Sequence[float]], b: Sequence[Sequence[float]]) -> bool:
+    return all(abs(x - y) < 1e-12 for r, s in zip(a, b, strict=True) for x, y in zip(r, s, strict=True))
+
+
 def class_profiles(fps: DataFrame, p: ProfileParams = ProfileParams(), trajectory: DataFrame | None = None, steps: int | None = None, mismatch: str = "profile"):
     """(profiles, sizes, membership, rounds, converged).
 
-    batch: assign every final fingerprint, average, repeat until the profiles stay or max_iter (steps: just so many rounds).
-    temporal: after each step of segments, regroup every entity's fingerprint so far (trajectory), carrying profiles over; steps
-    beyond the longest entity change nothing.
+    batch: assign every final fingerprint, average, repeat until the profiles stay (converged) or earlier ones recur (steps or
+    max_iter: at most so many rounds).
+    temporal: after each step of segments, regroup every entity's fingerprint so far (trajectory), carrying profiles over, to the
+    longest entity; converged says whether one more regrouping would leave the profiles. steps: the first so many only.
     """
     q = p.q
     profiles = seed_rows(q, p.seeding, p.normalize_seeds, fps=fps)
@@ -107,18 +123,22 @@ def class_profiles(fps: DataFrame, p: ProfileParams = ProfileParams(), trajector
     fps = fps.persist()
     try:
         if p.mode == "temporal":
-            last = trajectory.agg(F.max("n")).first()[0] or 0
-            for t in range(1, min(last, steps or last) + 1):
+            last, sizes, now = trajectory.agg(F.max("n")).first()[0] or 0, [0] * len(profiles), None
+            done = min(last, steps or last)
+            for t in range(1, done + 1):
                 now = trajectory.where(F.col("n") <= t).groupBy("entity_id").agg(F.max_by(F.struct(*[f"f{j}" for j in range(1, q + 1)]), "n").alias("f")).select("entity_id", "f.*")
                 profiles, sizes = _means(assign(now), profiles, q)
-            return profiles, sizes, assign(fps), last, True
-        converged, sizes, done = False, [0] * len(profiles), 0
-        for done in range(1, (steps or p.max_iter) + 1):
+            return profiles, sizes, assign(fps), done, done == last and (now is None or _same(_means(assign(now), profiles, q)[0], profiles))
+        converged, sizes, done, most, seen = False, [0] * len(profiles), 0, steps or p.max_iter, set()
+        while most is None or done < most:
+            done += 1
             new, sizes = _means(assign(fps), profiles, q)
-            converged = all(abs(a - b) < 1e-12 for x, y in zip(new, profiles, strict=True) for a, b in zip(x, y, strict=True))
+            converged = _same(new, profiles)
             profiles = new
-            if converged:
+            state = tuple(round(v, 9) for r in profiles for v in r)
+            if converged or most is None and state in seen:
                 break
+            seen.add(state)
         return profiles, sizes, assign(fps), done, converged
     finally:
         fps.unpersist()

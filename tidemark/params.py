@@ -58,5 +58,5 @@ class ProfileParams:
     mode: str = "batch"
     seeding: str = "binary"
     normalize_seeds: bool = False
-    max_iter: int = 20
+    max_iter: int | None = None  # None: until the profiles stay or recur
     ties: str = "first"

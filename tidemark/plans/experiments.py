@@ -335,9 +335,14 @@ def _classes(spark, d, **options):
     return profile.class_profiles(_fps(spark, d), ProfileParams(**options), steps=steps)
 
 
+def _judged(df, rounds, converged):
+    return df.withColumns({"rounds": F.lit(rounds), "converged": F.lit(converged)})
+
+
 def _profiles(spark, d, **options):
-    profiles, sizes, *_ = _classes(spark, d, **options)
-    return _rounded(profile.profiles_frame(spark, profiles, sizes))
+    profiles, sizes, _, rounds, converged = _classes(spark, d, **options)
+    out = _rounded(profile.profiles_frame(spark, profiles, sizes))
+    return out if "steps" in options else _judged(out, rounds, converged)
 
 
 query("class_profiles_3", _with(*_FPS, t.grouped(Q, 3), select=f"SELECT class_id, {_PR}, (SELECT count(*) FROM members2 m WHERE m.class_id = p.class_id) AS members FROM profiles3 p"))(lambda spark, d: _profiles(spark, d, steps=3))
@@ -350,8 +355,8 @@ query("class_profiles_normalized")(lambda spark, d: _profiles(spark, d, normaliz
 
 def _temporal(spark, d):
     assigned = _assigned(spark, d).persist()
-    profiles, sizes, *_ = profile.class_profiles(profile.fingerprints(assigned, Q), ProfileParams(mode="temporal"), profile.fingerprint_trajectory(assigned, Q).persist(), steps=6)
-    return _rounded(profile.profiles_frame(spark, profiles, sizes))
+    profiles, sizes, _, rounds, converged = profile.class_profiles(profile.fingerprints(assigned, Q), ProfileParams(mode="temporal"), profile.fingerprint_trajectory(assigned, Q).persist())
+    return _judged(_rounded(profile.profiles_frame(spark, profiles, sizes)), rounds, converged)
 
 
 query("class_profiles_temporal")(_temporal)
@@ -361,8 +366,9 @@ query("class_profiles_temporal")(_temporal)
 _SCORED = (*_FPS, t.grouped(Q, 3), t.scored("profiles3"))
 
 
-def _scores(spark, d):
-    profiles, sizes, *_ = _classes(spark, d, steps=3)
+def _scores(spark, d, steps=None):
+    """Scores of the profiles at their fixpoint, or, as SQL has them, after so many steps."""
+    profiles, sizes, *_ = _classes(spark, d, steps=steps)
     return score.template_scores(profile.profiles_frame(spark, profiles, sizes)).select("class_id", "score_base", "score_range", "score_excur")
 
 
@@ -370,10 +376,12 @@ _S3 = "round(score_base, 2) AS score_base, round(score_range, 2) AS score_range,
 _TWO = lambda df: df.select(*[F.round(c, 2).alias(c) if c.startswith("score_") else F.col(c) for c in df.columns])
 query("six_vector", f"WITH {t.seeds(Q)} SELECT class_id, p1 - p2 AS v1, p1 - p3 AS v2, p1 - p4 AS v3, p2 - p3 AS v4, p2 - p4 AS v5, p3 - p4 AS v6 FROM profiles0")(lambda spark, d: score.pairwise_differences(profile.seed_profiles(spark, Q)).select("class_id", *[f"v{i}" for i in range(1, 7)]))
 query("seed_scores", f"WITH {t.seeds(Q)}, {t.scored('profiles0')} SELECT class_id, {_S3} FROM scores")(lambda spark, d: _TWO(score.template_scores(profile.seed_profiles(spark, Q))).select("class_id", "score_base", "score_range", "score_excur"))
-query("template_scores", _with(*_SCORED, select=f"SELECT class_id, {_S3} FROM scores"))(lambda spark, d: _TWO(_scores(spark, d)))
+query("template_scores", _with(*_SCORED, select=f"SELECT class_id, {_S3} FROM scores"))(lambda spark, d: _TWO(_scores(spark, d, 3)))
+query("template_scores_converged")(lambda spark, d: _TWO(_scores(spark, d)))
 _CELLS = " UNION ALL ".join(f"SELECT class_id, '{p}' AS pattern, score_{p} AS score FROM scores" for p in score.PATTERNS)
 _RANK = f"SELECT class_id, pattern, round(score, 2) AS score, CAST(dense_rank() OVER (ORDER BY round(score, 0) DESC) AS INTEGER) AS rank FROM ({_CELLS})"
-query("relative_rank", _with(*_SCORED, select=_RANK))(lambda spark, d: score.relative_rank(_scores(spark, d)).withColumn("score", F.round("score", 2)))
+query("relative_rank", _with(*_SCORED, select=_RANK))(lambda spark, d: score.relative_rank(_scores(spark, d, 3)).withColumn("score", F.round("score", 2)))
+query("relative_rank_converged")(lambda spark, d: score.relative_rank(_scores(spark, d)).withColumn("score", F.round("score", 2)))
 _PUB = "scores AS (SELECT * FROM (VALUES " + ", ".join(f"({r[0]}, CAST({r[1]} AS DOUBLE), CAST({r[3]} AS DOUBLE), CAST({r[5]} AS DOUBLE))" for r in score.PUBLISHED) + ") AS x(class_id, score_base, score_range, score_excur))"
 query("published_ranks", f"WITH {_PUB} {_RANK}")(lambda spark, d: score.relative_rank(score.published_scores(spark)))
 #: The published partition of the classes.
@@ -405,6 +413,7 @@ query("pattern_likeness", f"WITH {_PUB} SELECT class_id, pattern, CASE WHEN scor
 query("entity_scores", _with(*_SCORED, select=f"SELECT entity_id, class_id, {_S3} FROM members3 JOIN scores USING (class_id)"))(
     lambda spark, d: _TWO(score.entity_scores((c := _classes(spark, d, steps=3))[2], score.template_scores(profile.profiles_frame(spark, c[0], c[1]))))
 )
+query("entity_scores_converged")(lambda spark, d: _TWO(score.entity_scores((c := _classes(spark, d))[2], score.template_scores(profile.profiles_frame(spark, c[0], c[1])))))
 
 
 def _described(spark, d):
