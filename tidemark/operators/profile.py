@@ -108,16 +108,17 @@ def _same(a: Sequence[Sequence[float]], b: Sequence[Sequence[float]]) -> bool:
     return all(abs(x - y) < 1e-12 for r, s in zip(a, b, strict=True) for x, y in zip(r, s, strict=True))
 
 
-def class_profiles(fps: DataFrame, p: ProfileParams = ProfileParams(), trajectory: DataFrame | None = None, steps: int | None = None, mismatch: str = "profile"):
+def class_profiles(fps: DataFrame, p: ProfileParams = ProfileParams(), trajectory: DataFrame | None = None, steps: int | None = None, mismatch: str = "profile", start: Sequence[Sequence[float]] | None = None):
     """(profiles, sizes, membership, rounds, converged).
 
     batch: assign every final fingerprint, average, repeat until the profiles stay (converged) or earlier ones recur (steps or
     max_iter: at most so many rounds).
     temporal: after each step of segments, regroup every entity's fingerprint so far (trajectory), carrying profiles over, to the
     longest entity; converged says whether one more regrouping would leave the profiles. steps: the first so many only.
+    start: profiles to go on from, in place of seeds.
     """
     q = p.q
-    profiles = seed_rows(q, p.seeding, p.normalize_seeds, fps=fps)
+    profiles = seed_rows(q, p.seeding, p.normalize_seeds, fps=fps) if start is None else [list(r) for r in start]
     patterns = [list(r) for r in profiles] if mismatch == "seed" else None
     assign = lambda df: assign_class(df, profiles, q, p.lam, p.form, patterns)
     fps = fps.persist()

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tidemark.operators import discretize, profile
-from tidemark.params import SHORT, SegmentParams
+from tidemark.params import SHORT, ProfileParams, SegmentParams
 from tidemark.sources.files import read_profiles, write_profiles
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
@@ -122,12 +123,14 @@ def vl_marks_stream(stream: DataFrame, p: SegmentParams = SHORT, entity: str = "
 class ProfileSink:
     """foreachBatch sink of coded segments (entity_id, seg_id, c1..c5): upserts fingerprints as versions and regroups the classes.
 
-    Counts of hits per entity are what is stored, so a batch is merged by adding; profiles are recomputed from all fingerprints.
+    Counts of hits per entity are what is stored, so a batch is merged by adding. After each upsert all fingerprints are assigned to the
+    carried profiles and averaged anew, rounds times (None: until the profiles stay or recur); profiles and membership are written by version, to
+    <path>_classes and <path>_members.
     """
 
-    def __init__(self, path: str, anchors: list, columns: tuple[str, ...]):
+    def __init__(self, path: str, anchors: list, columns: tuple[str, ...], p: ProfileParams | None = None, rounds: int | None = 1):
         self.path, self.anchors, self.columns, self.version = path, anchors, columns, 0
-        self.q = len(anchors)
+        self.q, self.p, self.rounds, self.profiles, self.converged = len(anchors), replace(p or ProfileParams(), q=len(anchors), mode="batch"), rounds, None, False
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
@@ -138,6 +141,9 @@ class ProfileSink:
             new = new.join(old, "entity_id", "left").select("entity_id", *[(F.col(h) + F.coalesce(f"_{h}", F.lit(0))).alias(h) for h in hits])
         self.version += 1
         write_profiles(new, self.path, ["entity_id"], self.version)
+        self.profiles, sizes, members, _, self.converged = profile.class_profiles(self.fingerprints(spark), self.p, steps=self.rounds, start=self.profiles)
+        profile.profiles_frame(spark, self.profiles, sizes).write.mode("overwrite").parquet(f"{self.path}_classes/version={self.version}")
+        members.write.mode("overwrite").parquet(f"{self.path}_members/version={self.version}")
 
     def fingerprints(self, spark: SparkSession) -> DataFrame:
         rows = read_profiles(spark, self.path, self.version)
@@ -145,6 +151,15 @@ class ProfileSink:
         return rows.select("entity_id", *[(F.col(f"h{j}") / n).alias(f"f{j}") for j in range(1, self.q + 1)], n.alias("n"))
 
 
+    def class_profiles(self, spark: SparkSession) -> DataFrame:
+        """(class_id, p1..pq, members) of the newest version."""
+        return read_profiles(spark, f"{self.path}_classes", self.version)
+
+    def membership(self, spark: SparkSession) -> DataFrame:
+        """All fingerprints of the newest version with class_id and dist."""
+        return read_profiles(spark, f"{self.path}_members", self.version)
+
+
 class CutoffSink:
     """foreachBatch sink of features: merges each batch's sketches and keeps the newest cut points."""
 
