@@ -3,7 +3,7 @@
 language    documents without a letter or text (`und`) go; lang is set where it was null
 near_dups   one document of each near-duplicate group stays; pairs of likeness NEAR percent or more are linked
 benchmark   documents that hold a benchmark window go
-pieces      the kept documents, encoded (ids) and checked by decoding
+pieces      the kept documents, encoded (ids) and decoded again: decoded_sha256, and whether that is the text (round_trip)
 """
 
 from __future__ import annotations
@@ -44,7 +44,7 @@ def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship(spark)
-    return encode(docs.select(*COLUMNS), _tokenizer_assets.path("piece_bpe_32k.model"))
+    return encode(docs.select(*COLUMNS), _tokenizer_assets.path("piece_bpe_32k.model"), check=True)
 
 
 STAGES = [("language", language), ("near_dups", near_dups), ("benchmark", benchmark), ("pieces", pieces)]

@@ -279,17 +279,30 @@ def load(path: str) -> Pieces:
         return Pieces(f.read())
 
 
-def encode(docs: DataFrame, path: str) -> DataFrame:
-    """All columns of docs (but clashing ones), ids and n_ids. path: a model file that every machine has."""
-    keep = [c for c in docs.columns if c not in ("ids", "n_ids")]
+def encode(docs: DataFrame, path: str, check: bool = False) -> DataFrame:
+    """All columns of docs (but clashing ones), ids and n_ids. path: a model file that every machine has.
+
+    check: decode the ids as well, and add decoded_sha256 and whether that is the text (round_trip)."""
+    added = ("ids", "n_ids", "decoded_sha256", "round_trip") if check else ("ids", "n_ids")
+    keep = [c for c in docs.columns if c not in added]
 
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = load(path)
         for b in batches:
-            found = [_numbers(own.encode(t.as_py())) for t in b.column("text")]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(found, pa.list_(pa.int32())), pa.array([len(x) for x in found], pa.int64())], [*b.schema.names, "ids", "n_ids"])
-
-    schema = T.StructType([*(f for f in docs.schema.fields if f.name in keep), T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("n_ids", T.LongType())])
+            found, digests, same = [], [], []
+            for t in b.column("text"):
+                text = t.as_py() or ""
+                ids = own.encode(text)
+                found.append(_numbers(ids))
+                if check:
+                    back = own.decode(ids)
+                    digests.append(hashlib.sha256(back.encode("utf-8", "surrogatepass")).hexdigest())
+                    same.append(back == text.replace(MARK, " "))
+            checks = [pa.array(digests, pa.string()), pa.array(same, pa.bool_())] if check else []
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(found, pa.list_(pa.int32())), pa.array([len(x) for x in found], pa.int64()), *checks], [*b.schema.names, *added])
+
+    types = (T.ArrayType(T.IntegerType()), T.LongType(), T.StringType(), T.BooleanType())
+    schema = T.StructType([*(f for f in docs.schema.fields if f.name in keep), *(T.StructField(n, t) for n, t in zip(added, types, strict=False))])
     return docs.select(*keep).mapInArrow(made, schema)
 
 
