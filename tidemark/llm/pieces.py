@@ -1,22 +1,26 @@
 """SentencePiece encoding and decoding by a streaming Viterbi over a window of text.
 
-The model file is parsed here (pieces, scores, kinds, model type, prefix rule). Characters
-are fed one by one; for each end position the encoder keeps one backpointer, the length of the last piece
-of the best segmentation that ends there. Only the last max_piece positions can still be
-extended; when the paths back from all of them meet in one boundary, everything before it is committed
-as ids and forgotten, so the window stays near the maximum piece length however long the text is.
+The model file is parsed here (pieces, scores, kinds, model type, prefix rule). For each boundary between characters the
+encoder keeps one backpointer: the last piece of the best segmentation that ends there. Only the last max_piece boundaries can still be
+extended, so as soon as the paths back from all of them meet in one boundary, everything before it is committed as ids and
+forgotten. There are two ways to see that they meet:
+
+  by characters  no piece of the model has the two characters around a boundary side by side, so no path can step over
+                 it. A table of the neighbours that pieces have finds these boundaries for a whole block of text at once;
+  by paths       otherwise the paths are walked back (Stream), in steps of WINDOW x max_piece characters, so the window
+                 stays in proportion to the longest piece however long a stretch without such a boundary is.
+
+The ids of a committed span depend on its characters alone. Spans of up to KEPT_CHARS characters are remembered in each worker, two generations of
+CACHE spans; every span that isn't remembered goes through Stream.
 
 What "best" means depends on the model's type:
   unigram  the greatest sum of scores; ties go to the longer last piece;
   BPE      the segmentation that the merges give. A sequence of pieces is that segmentation
-           just when each two neighbours are that of their own text, so among the pieces that can end at a position
+           just when each two neighbours are that of their own text, so among the pieces that can end at a boundary
            one alone is compatible with the path behind it, and no scores are summed.
 So ids are those of the library for either type (held against it in the tests). Characters without a piece become byte pieces, if the
 model has them, or the unknown id.
 
-Where no piece holds a word mark after another character, each word is a commit point; ids of
-words up to CACHED_CHARS characters are kept in a cache of two generations of CACHE entries per worker.
-
 Defined cases: a null or empty text has no ids; repeated rows are encoded each; an empty table gives an
 empty result; other columns are ignored or passed on as each function says. A word mark that stands in a text decodes to a space.
 """
@@ -29,6 +33,7 @@ import struct
 from array import array
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +43,9 @@ from pyspark.sql import types as T
 from tidemark.llm.base import table
 
 MARK = "▁"
-CACHE, CACHED_CHARS, BEGINNING = 250_000, 48, 8
+CACHE, KEPT_CHARS = 300_000, 48
+BEGINNINGS = (9, 6, 4)
+WINDOW, BLOCK, CLASSES = 4, 1 << 18, 4096
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 UNIGRAM, BPE = 1, 2
 
@@ -72,6 +79,110 @@ def _fields(raw: bytes) -> Iterator[tuple[int, object]]:
             at += n
 
 
+class Spans(dict):
+    """Ids of committed spans: those met lately, and the encoder for all others."""
+
+    def __init__(self, own: Pieces):
+        super().__init__()
+        self.own, self.older = own, {}
+
+    def __missing__(self, span: str) -> tuple[int, ...]:
+        found = self.older.get(span)
+        if found is None:
+            ids, other = self.own.ids, self.own.piece_ids
+            found = tuple(n for p in self.own.segments(span) for n in ((ids[p],) if p in ids else other(p)))
+        if len(span) <= KEPT_CHARS:
+            if len(self) >= CACHE:
+                self.older = dict(self)
+                self.clear()
+            self[span] = found
+        return found
+
+
+class Stream:
+    """The window over a stream of characters: its text, and of each boundary in it the best segmentation's last piece and score.
+
+    The window begins at a committed boundary, whose last piece is kept to judge the one after it."""
+
+    def __init__(self, own: Pieces):
+        self.own, self.text, self.last, self.best = own, "", [""], [0.0]
+        self.grow = self.merges if own.type == BPE else self.sums
+
+    def merges(self, first: int, beginning: bool) -> None:
+        own, text, last = self.own, self.text, self.last
+        ids, joined, ends, n = own.ids, own.joined, own.ends, len(text)
+        if beginning and n > 3:
+            for k in BEGINNINGS:
+                if k <= n and (found := own.beginnings.get(text[:k])):
+                    last += found
+                    first = k + 1
+                    break
+        for i in range(first, n + 1):
+            for k in ends.get(text[i - 2 : i], ()) if i > 1 else ():
+                j = i - k
+                if j >= 0:
+                    p, before = text[j:i], last[j]
+                    if p in ids:
+                        if not before:
+                            break
+                        ok = joined.get((before, p))
+                        if own.compatible(before, p) if ok is None else ok:
+                            break
+            else:
+                p = text[i - 1]
+            last.append(p)
+        if beginning:
+            for k in BEGINNINGS:
+                if first <= k <= n:
+                    if len(own.beginnings) >= CACHE:
+                        own.beginnings.clear()
+                    own.beginnings[text[:k]] = last[1 : k + 1]
+
+    def sums(self, first: int, beginning: bool) -> None:
+        own, text, last, best = self.own, self.text, self.last, self.best
+        for i in range(first, len(text) + 1):
+            top = piece = None
+            for n in (*(own.ends.get(text[i - 2 : i], ()) if i > 1 else ()), 1):
+                if n <= i:
+                    p = text[i - n : i]
+                    k = own.ids.get(p)
+                    score = own.scores[k] if k is not None else own.least if n == 1 else None
+                    if score is not None and (top is None or best[i - n] + score > top):
+                        top, piece = best[i - n] + score, p
+            last.append(piece)
+            best.append(top)
+
+    def feed(self, chunk: str) -> list[str]:
+        """Take up a chunk; the pieces that it commits."""
+        first = len(self.text) + 1
+        self.text += chunk
+        self.grow(first, first == 1 and not self.last[0])
+        most, n = self.own.max_piece, len(self.text)
+        if n < WINDOW * most:
+            return []
+        alive = set(range(n - most + 1, n + 1))
+        while len(alive) > 1:
+            far = max(alive)
+            alive.remove(far)
+            alive.add(far - len(self.last[far]))
+        at = alive.pop()
+        out = self.path(at)
+        if at:
+            self.own.met += 1
+            self.text, self.last, self.best = self.text[at:], self.last[at:], [x - self.best[at] for x in self.best[at:]]
+        return out
+
+    def path(self, at: int) -> list[str]:
+        out = []
+        while at:
+            out.append(self.last[at])
+            at -= len(self.last[at])
+        return out[::-1]
+
+    def rest(self) -> list[str]:
+        return self.path(len(self.text))
+
+
 class Pieces:
     """A parsed model: vocabulary, segmentation rule, encoder and decoder."""
 
@@ -98,17 +209,30 @@ class Pieces:
         self.bytes = [next((i for i, p in enumerate(self.names) if p == f"<0x{b:02X}>" and self.kinds[i] == BYTE), None) for b in range(256)]
         self.unknown = next((i for i, k in enumerate(self.kinds) if k == UNKNOWN), 0)
         self.least = min((self.scores[i] for i in self.ids.values()), default=0.0) - 10.0
-        self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
         lengths: dict[str, set[int]] = {}
         for p in self.ids:
             if len(p) > 1:
                 lengths.setdefault(p[-2:], set()).add(len(p))
         self.ends = {e: tuple(sorted(n, reverse=True)) for e, n in lengths.items()}  # of pieces with these last two characters
         self.joined: dict[tuple[str, str], bool] = {}
-        self.beginnings: dict[str, str] = {}  # last pieces of words' beginnings, which many words share
-        self.cache: dict[str, tuple[int, ...]] = {}
-        self.older: dict[str, tuple[int, ...]] = {}
-        self.words = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
+        self.beginnings: dict[str, list[str]] = {}  # last pieces at the boundaries of spans' beginnings, which many spans share
+        self.spans = Spans(self)
+        self.met = 0  # windows committed because their paths met
+        self._classes()
+
+    def _classes(self) -> None:
+        """A class for each character that stands beside another in a piece, and which classes do so.
+
+        Beyond CLASSES the characters share the last one, which only leaves some boundaries to the paths."""
+        sides = {ab for p in self.ids for ab in zip(p, p[1:])}
+        found = sorted({c for ab in sides for c in ab})
+        k = min(len(found), CLASSES) + 1
+        self.kind = np.zeros(0x110000, dtype=np.uint16)
+        for i, c in enumerate(found):
+            self.kind[ord(c)] = min(i + 1, k - 1)
+        self.beside, self.n_kinds = np.zeros(k * k, dtype=bool), k
+        for a, b in sides:
+            self.beside[int(self.kind[ord(a)]) * k + int(self.kind[ord(b)])] = True
 
     def merged(self, text: str) -> list[str]:
         """A short text after all merges: best score first, then the leftmost."""
@@ -140,98 +264,26 @@ class Pieces:
         own = [self.bytes[b] for b in piece.encode("utf-8", "surrogatepass")]
         return [self.unknown] if None in own else own
 
-    def segments(self, chars: Iterable[str]) -> Iterator[str]:
-        """Pieces of a stream of characters, each as soon as no later character can change it."""
-        ids, most = self.ids, self.max_piece
-        text, last, best = "", [0], [0.0]  # of the window: text, and per boundary the last piece's length and score
-
-        def piece(i: int) -> str:
-            return text[i - last[i] : i]
-
-        def path(i: int) -> list[str]:
-            out = []
-            while i:
-                out.append(piece(i))
-                i -= last[i]
-            return out[::-1]
-
-        for c in chars:
-            text += c
-            i = len(text)
-            if self.type == BPE:
-                for n in range(min(most, i), 0, -1):
-                    p = text[i - n :]
-                    if (n == 1 or p in ids) and (i == n or self.compatible(piece(i - n), p)):
-                        last.append(n)
-                        break
-                best.append(0.0)
-            else:
-                top, length = None, 1
-                for n in range(min(most, i), 0, -1):
-                    k = ids.get(text[i - n :])
-                    score = self.scores[k] if k is not None else self.least if n == 1 else None
-                    if score is not None and (top is None or best[i - n] + score > top):
-                        top, length = best[i - n] + score, n
-                last.append(length)
-                best.append(top)
-            if i >= 4 * most:
-                alive = set(range(i - most + 1, i + 1))
-                while len(alive) > 1:
-                    far = max(alive)
-                    alive.remove(far)
-                    alive.add(far - last[far])
-                at = alive.pop()
-                if at and (self.type == UNIGRAM or at - last[at] > 0):
-                    # BPE needs the piece before the boundary to judge the one after it
-                    at -= last[at] if self.type == BPE else 0
-                    yield from path(at)
-                    text, last, best = text[at:], [0, *last[at + 1 :]], [x - best[at] for x in best[at:]]
-        yield from path(len(text))
-
-    def short(self, word: str) -> list[str]:
-        """segments() of a BPE word that is shorter than the window, and so is committed at its end."""
-        ids, joined, ends, size = self.ids, self.joined, self.ends, len(word)
-        last = [""] * (size + 1)  # the last piece of the best segmentation that ends at each boundary
-        known, first = self.beginnings, 1
-        while first <= size and (p := known.get(word[:first])):
-            last[first] = p
-            first += 1
-        for i in range(first, size + 1):
-            for n in ends.get(word[i - 2 : i], ()):
-                j = i - n
-                if j >= 0:
-                    p = word[j:i]
-                    if p in ids:
-                        if not j:
-                            break
-                        ok = joined.get((last[j], p))
-                        if self.compatible(last[j], p) if ok is None else ok:
-                            break
-            else:
-                p = word[i - 1]
-            last[i] = p
-            if i <= BEGINNING:
-                if len(known) >= 2 * CACHE:
-                    known.clear()
-                known[word[:i]] = p
-        out, i = [], size
-        while i:
-            out.append(last[i])
-            i -= len(last[i])
-        return out[::-1]
-
-    def word(self, word: str) -> tuple[int, ...]:
-        found = self.cache.get(word)
-        if found is None:
-            found = self.older.get(word)
-            if found is None:
-                ids, pieces = self.ids, self.short(word) if self.type == BPE and len(word) <= CACHED_CHARS else self.segments(word)
-                found = tuple(n for p in pieces for n in ((ids[p],) if p in ids else self.piece_ids(p)))
-            if len(word) <= CACHED_CHARS:
-                if len(self.cache) >= CACHE:
-                    self.older, self.cache = self.cache, {}
-                self.cache[word] = found
-        return found
+    def segments(self, chunks: str | Iterable[str]) -> Iterator[str]:
+        """Pieces of a stream of text, each as soon as no later character can change it."""
+        stream, step = Stream(self), WINDOW * self.max_piece
+        for chunk in (chunks,) if isinstance(chunks, str) else chunks:
+            for i in range(0, len(chunk), step):
+                yield from stream.feed(chunk[i : i + step])
+        yield from stream.rest()
+
+    def committed(self, text: str) -> Iterator[list[str]]:
+        """The spans between boundaries that no piece can step over, a list for each block of a text."""
+        start, n = 0, len(text)
+        for a in range(0, n, BLOCK):
+            part = text[a : a + BLOCK + 1]
+            kinds = self.kind[np.frombuffer(part.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)].astype(np.int64)
+            ends = (np.flatnonzero(~self.beside[kinds[:-1] * self.n_kinds + kinds[1:]]) + (a + 1)).tolist()
+            if a + BLOCK >= n:
+                ends.append(n)
+            if ends:
+                yield [text[i:j] for i, j in zip([start, *ends], ends)]
+                start = ends[-1]
 
     def normal(self, text: str) -> str:
         if self.squeeze:
@@ -239,14 +291,9 @@ class Pieces:
         return (MARK if self.prefix and text else "") + text.replace(" ", MARK)
 
     def encode(self, text: str | None) -> array:
-        out, text = array("i"), self.normal(text or "")
-        if self.by_word:
-            get, word = self.cache.get, self.word
-            for m in self.words.finditer(text):
-                out.extend(get(m[0]) or word(m[0]))
-        else:
-            for p in self.segments(text):
-                out.extend(self.piece_ids(p))
+        out = array("i")
+        for spans in self.committed(self.normal(text or "")):
+            out.extend(chain.from_iterable(map(self.spans.__getitem__, spans)))
         return out
 
     def decode(self, ids: Iterable[int]) -> str:
