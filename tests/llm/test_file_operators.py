@@ -220,10 +220,10 @@ def test_pigeonhole_keys_meet_within_the_radius():
     rng = np.random.default_rng(0)
     for chunks, rows, radius in ((4, 3, 3), (4, 3, 5), (3, 4, 2), (5, 2, 7)):
         for _ in range(50):
-            a = rng.integers(0, 1 << 62, chunks * rows, dtype=np.uint64)
+            a = rng.integers(0, 1 << 15, chunks * rows, dtype=np.uint16)
             b = a.copy()
             for i in rng.choice(chunks * rows, min(radius, chunks * rows), replace=False):
-                b[i] += np.uint64(1)
+                b[i] += np.uint16(1)
             keys = neardup.chunk_keys(np.array([a, b]), chunks, radius)
             assert set(keys[0]) & set(keys[1])
 
@@ -243,7 +243,7 @@ def test_pipeline_equals_brute_force(spark, sf):
     got = {r["doc_id"]: list(r["ids"]) for r in corpus_pipeline.run(spark, sf).collect()}
     docs = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").collect()]
     docs = [d for d in docs if any(c.isalpha() for c in d[1] or "")]
-    _, root = slow_groups([t for _, t in docs])
+    _, root = slow_groups([t for _, t in docs], corpus_pipeline.NEAR)
     docs = [d for i, d in enumerate(docs) if root[i] == i]
     bench = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     lib = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))

@@ -2,21 +2,25 @@
 
 1. Every text becomes its set of word shingles. Texts with equal sets form one class (a
    digest of the set, pre-aggregated), so copies are never paired.
-2. A class has a signature of CHUNKS x ROWS minima, each kept to b = 64 bits. By the pigeonhole
-   principle, two signatures that differ in at most RADIUS symbols agree, up to an allowed number of errors, in
-   one of the chunks: RADIUS - CHUNKS + 1 chunks with one error more than the others. A
-   chunk with e errors is entered once for each choice of e symbols left out. All
-   pairs within that distance so meet in a bucket, and pairs beyond it often do: with the defaults, a
-   pair of Jaccard likeness 0.80 meets nowhere with a chance of 1.4e-4, one of 0.85 of 5e-6 and one of 0.9 with less than 1e-7.
-3. Buckets with the same members are searched once. A bucket of more than BLOCK members is cut
-   into blocks, and each two blocks go to a task of their own; nothing is capped.
-   A task has the full sets and finds all its true links exactly, but reports, for
-   each group that it finds connected, one link per member.
-4. Connected components by alternating large-star and small-star steps, each written to the
-   checkpoint folder. Links and labels never come to the driver, only the count of changes.
-
-Work within one bucket grows with the square of its different member sets, in tasks of 2 x BLOCK sets;
-exact copies do not count.
+2. A class has a signature of CHUNKS x ROWS symbols, each the low BITS bits of a MinHash minimum; the distance of two signatures is the
+   number of symbols that differ. By the pigeonhole principle, two signatures at most RADIUS apart agree, up to an allowed
+   number of errors, in one of the chunks: RADIUS + 1 - CHUNKS chunks are allowed one error, the others none. A
+   chunk with e errors is entered once for each choice of e symbols left out. So all pairs within the radius
+   meet in a bucket. With the defaults a pair of Jaccard likeness 0.80 lies beyond the radius with a chance of 7e-5, one of 0.85 of 1e-7.
+3. Two rounds look into the buckets. The first takes EARLY chunks and cuts buckets of more than BLOCK members into blocks that are
+   searched by themselves; it connects most near copies. The second takes all buckets. Members that need no comparing with each other share a label: those
+   whose largest bucket is the same other one, where they are compared, and among the rest those that the first round connected. A bucket of one label
+   goes; else the members outside its commonest label are paired with all its members, in blocks. Nothing is capped: no pair
+   within the radius is passed over unless links connect it already.
+   Signatures are compared first, and only classes connected by pairs within the radius go on, as one group; groups with the same members are one.
+4. Full sets are made for these classes alone. A task has the sets of a group and finds all its true links exactly,
+   but reports, for each part of it that they connect, one link per member.
+5. Connected components by alternating large-star and small-star steps, each written to the
+   checkpoint folder; a node's least neighbour comes through salted minima, so the centre of a star is no hot key.
+   Links and labels never come to the driver, only whether something changed.
+
+Work within one bucket grows with the square of those of its different member sets that no likeness connects, in tasks of at most 2 x BLOCK
+members; exact copies do not count. Each round shuffles texts once to make sets, deduplicate() once more; shuffle files go when a step ends.
 
 Defined cases: a null text or one without words has an empty set, links with nothing and is kept;
 of documents with null doc_id the component is the smallest id that is not null; repeated
@@ -36,11 +40,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.base import cut, table
+from tidemark.llm.base import cut, small, table, tidy
 from tidemark.llm.shingles import SHINGLE, mix, shingle_set
 
-CHUNKS, ROWS, RADIUS = 20, 5, 20
-BLOCK = 256
+CHUNKS, ROWS, BITS, RADIUS = 25, 4, 16, 36
+EARLY = 4
+BLOCK = 128
+SALTS = 16
 PERCENT = 85
 
 
@@ -49,7 +55,7 @@ def _seeds(n: int) -> np.ndarray:
 
 
 def signature(shingles: np.ndarray, symbols: int = CHUNKS * ROWS) -> np.ndarray:
-    """Per symbol the least scrambled shingle; bounded memory for large sets."""
+    """Per symbol BITS bits of the least scrambled shingle; bounded memory for large sets."""
     seeds = _seeds(symbols)
     odd = (seeds | np.uint64(1))[:, None]
     best = np.full(symbols, np.iinfo(np.uint64).max, dtype=np.uint64)
@@ -58,7 +64,7 @@ def signature(shingles: np.ndarray, symbols: int = CHUNKS * ROWS) -> np.ndarray:
         part ^= part >> np.uint64(29)
         part *= np.uint64(0xBF58476D1CE4E5B9)
         np.minimum(best, part.min(axis=1), out=best)
-    return best
+    return (mix(best) & np.uint64((1 << BITS) - 1)).astype(np.uint16)
 
 
 def chunk_errors(chunks: int = CHUNKS, radius: int = RADIUS) -> list[int]:
@@ -84,7 +90,7 @@ def chunk_keys(sigs: np.ndarray, chunks: int = CHUNKS, radius: int = RADIUS) ->
     for labels, at in _key_plan(chunks, sigs.shape[1] // chunks, radius):
         k = np.broadcast_to(labels, (len(sigs), len(labels)))
         for i in range(at.shape[1]):
-            k = mix(k * np.uint64(0x9E3779B97F4A7C15) + sigs[:, at[:, i]])
+            k = mix(k * np.uint64(0x9E3779B97F4A7C15) + sigs[:, at[:, i]].astype(np.uint64))
         out.append(k)
     return np.concatenate(out, axis=1)
 
@@ -93,27 +99,44 @@ def _set_digest(s: np.ndarray) -> bytes:
     return hashlib.blake2b(s.tobytes(), digest_size=16).digest()
 
 
-def signatures(docs: DataFrame, size: int = SHINGLE, chunks: int = CHUNKS, rows: int = ROWS, radius: int = RADIUS) -> DataFrame:
-    """Per row: doc_id, n_shingles, cls (digest of the set, null if empty), keys."""
+def signatures(docs: DataFrame, size: int = SHINGLE, symbols: int = CHUNKS * ROWS) -> DataFrame:
+    """Per row: doc_id, n_shingles, cls (digest of the set, null if empty), sig (its symbols)."""
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            n, cls, sigs = [], [], np.zeros((b.num_rows, chunks * rows), dtype=np.uint64)
-            for i, text in enumerate(b.column("text")):
+        for b in small(batches):
+            n, cls, sigs = [], [], []
+            for text in b.column("text"):
                 s = shingle_set(text.as_py(), size)
                 n.append(len(s))
                 cls.append(_set_digest(s) if len(s) else None)
-                if len(s):
-                    sigs[i] = signature(s, chunks * rows)
-            keys = [k if c else None for k, c in zip(chunk_keys(sigs, chunks, radius).view(np.int64), cls, strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(cls, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "cls", "keys"])
+                sigs.append(signature(s, symbols).tobytes() if len(s) else None)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array(cls, pa.binary()), pa.array(sigs, pa.binary())], ["doc_id", "n_shingles", "cls", "sig"])
 
-    return docs.select("doc_id", "text").mapInArrow(signed, "doc_id long, n_shingles long, cls binary, keys array<long>")
+    return docs.select("doc_id", "text").mapInArrow(signed, "doc_id long, n_shingles long, cls binary, sig binary")
+
+
+def _symbols(sigs: list[bytes]) -> np.ndarray:
+    return np.frombuffer(b"".join(sigs), dtype=np.uint16).reshape(len(sigs), -1)
+
+
+def entries(classes: DataFrame, chunks: int = CHUNKS, radius: int = RADIUS) -> DataFrame:
+    """(tag, key, early): each class in all its buckets; early marks the first round's."""
+
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in small(batches):
+            if b.num_rows:
+                keys = chunk_keys(_symbols(b.column("sig").to_pylist()), chunks, radius).view(np.int64)
+                flat = pa.ListArray.from_arrays(pa.array(np.arange(0, keys.size + 1, keys.shape[1], dtype=np.int32)), pa.array(keys.ravel()))
+                yield pa.RecordBatch.from_arrays([b.column("tag"), flat], ["tag", "keys"])
+
+    made = classes.select("tag", "sig").mapInArrow(keyed, "tag long, keys array<long>")
+    # the last keys are those of most symbols
+    return made.select("tag", (F.size("keys") - EARLY).alias("n"), F.posexplode("keys").alias("at", "key")).select("tag", "key", (F.col("at") >= F.col("n")).alias("early"))
 
 
 def _sets(docs: DataFrame, size: int) -> DataFrame:
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small(batches):
             made_of = [(c, shingle_set(t.as_py(), size)) for c, t in zip(b.column("cls").to_pylist(), b.column("text"), strict=True)]
             own = [(c, s.tobytes()) for c, s in made_of if _set_digest(s) == c]
             yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in own], pa.binary()), pa.array([s for _, s in own], pa.binary())], ["cls", "shingles"])
@@ -121,16 +144,37 @@ def _sets(docs: DataFrame, size: int) -> DataFrame:
     return docs.select("cls", "text").mapInArrow(made, "cls binary, shingles binary")
 
 
+def groups(near: np.ndarray) -> np.ndarray:
+    """For each node of a symmetric matrix of links the first node of its connected group."""
+    m = len(near)
+    root, seen = np.arange(m), np.zeros(m, dtype=bool)
+    for i in range(m):
+        if not seen[i]:
+            group = front = near[i] & ~seen
+            group[i] = True
+            while front.any():
+                front = near[front].any(axis=0) & ~group & ~seen
+                group = group | front
+            seen |= group
+            root[group] = i
+    return root
+
+
+def close(symbols: np.ndarray, radius: int = RADIUS) -> np.ndarray:
+    """Which signatures (rows) are at most radius apart."""
+    apart = np.zeros((len(symbols),) * 2, dtype=np.uint16)
+    for column in symbols.T:
+        apart += column[:, None] != column[None, :]
+    return apart <= radius
+
+
 def linked(sets: list[np.ndarray], percent: int = PERCENT) -> np.ndarray:
     """For each set the index of the first one of its connected group, by exact likeness."""
     m = len(sets)
     sizes = np.array([len(s) for s in sets], dtype=np.int64)
-    root = np.arange(m)
     if m == 2:
         both = np.intersect1d(*sets, assume_unique=True).size
-        if 100 * both >= percent * (sizes.sum() - both):
-            root[1] = 0
-        return root
+        return np.array([0, 0 if 100 * both >= percent * (sizes.sum() - both) else 1])
     member = np.repeat(np.arange(m), sizes)
     values, inverse, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     shared = count[inverse] > 1
@@ -147,65 +191,116 @@ def linked(sets: list[np.ndarray], percent: int = PERCENT) -> np.ndarray:
         part[member[a:b], inverse[a:b] - i * step] = 1
         both += part @ part.T
     both = both.astype(np.int64)
-    near = 100 * both >= percent * (sizes[:, None] + sizes[None, :] - both)
-    seen = np.zeros(m, dtype=bool)
-    for i in range(m):
-        if not seen[i]:
-            group = front = near[i] & ~seen
-            group[i] = True
-            while front.any():
-                front = near[front].any(axis=0) & ~group & ~seen
-                group = group | front
-            seen |= group
-            root[group] = i
-    return root
+    return groups(100 * both >= percent * (sizes[:, None] + sizes[None, :] - both))
 
 
-def links(docs: DataFrame, sig: DataFrame, size: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
-    """Links (a, b) between classes that connect just what true links connect. sig: as signatures() gives it."""
-    some = sig.where(F.col("cls").isNotNull())
-    classes = some.groupBy("cls").agg(F.first("keys").alias("keys"), F.min("doc_id").alias("rep"))
-    entries = classes.select("cls", F.explode(F.array_distinct("keys")).alias("key"))
-    tag = F.xxhash64("cls")
-    buckets = entries.groupBy("key").agg(F.count("*").alias("members"), F.sum(tag.cast("decimal(20,0)")).alias("s"), F.bit_xor(tag).alias("x")).where("members > 1")
-    buckets = buckets.groupBy("members", "s", "x").agg(F.min("key").alias("key"))
-    n = F.ceil(F.col("members") / block).cast("int")
-    wanted = entries.join(buckets.select("key", n.alias("n")), "key").withColumn("own", F.pmod(tag, F.col("n")).cast("int"))
-    other = F.sequence(F.lit(0), F.col("n") - 1)
-    jobs = F.when(F.col("n") == 1, F.array(F.xxhash64("key"))).otherwise(F.transform(F.filter(other, lambda j: j != F.col("own")), lambda j: F.xxhash64("key", F.least(j, F.col("own")), F.greatest(j, F.col("own")))))
-    wanted = wanted.select("cls", F.explode(jobs).alias("job"))
+def _by_job(rows: DataFrame, value: str, each, schema: str) -> DataFrame:
+    """each(names, values) of all rows (job, cls, value) of a job, a class once; it gives rows of the schema's two columns."""
+    names = [x.split()[0] for x in schema.split(", ")]
+
+    def batch(out: list[tuple]) -> pa.RecordBatch:
+        types = [pa.int64() if x.endswith("long") else pa.binary() for x in schema.split(", ")]
+        return pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], t) for i, t in enumerate(types)], names)
+
+    def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        job, own, out = None, {}, []
+        for b in small(batches):
+            for j, c, v in zip(b.column("job").to_pylist(), b.column("cls").to_pylist(), b.column(value).to_pylist(), strict=True):
+                if j != job and own:
+                    out += each(list(own), list(own.values())) if len(own) > 1 else ()
+                    own = {}
+                job = j
+                own[c] = v
+            if len(out) > 10_000:
+                yield batch(out)
+                out = []
+        if len(own) > 1:
+            out += each(list(own), list(own.values()))
+        yield batch(out)
+
+    return rows.select("job", "cls", value).repartition("job").sortWithinPartitions("job", "cls").mapInArrow(made, schema)
+
+
+def _jobs(own: DataFrame, block: int, whole: bool) -> DataFrame:
+    """(tag, comp, job): what is to be compared of buckets (key, tag, comp, label) with members of different label; whole: all their pairs, or those within blocks."""
+    kinds = own.groupBy("key", "label").agg(F.count("*").alias("k"), F.bit_xor("tag").alias("x"), F.bit_xor(F.xxhash64("tag")).alias("y"))
+    buckets = kinds.groupBy("key").agg(F.sum("k").alias("members"), F.count("*").alias("parts"), F.max(F.struct("k", "label")).alias("top"), F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"))
+    # of the first round's buckets with the same members one is enough; in the second their labels see to that
+    buckets = buckets.where("parts > 1")
+    buckets = buckets.select(F.struct("key", "top").alias("b"), "members") if whole else buckets.groupBy("members", "x", "y").agg(F.min(F.struct("key", "top")).alias("b"))
+    rest = F.col("members") - F.col("b.top.k")
+    blocks = lambda n, of: F.ceil(n / of).cast("int")
+    buckets = buckets.select("b.key", F.col("b.top.label").alias("top"), blocks(F.col("members"), block).alias("n"), blocks(rest, block).alias("n_rest"))
+    own = own.join(buckets, "key").withColumn("at", F.pmod("tag", F.col("n")).cast("int"))
+    if not whole:
+        return own.select("tag", "comp", F.when(F.col("n") == 1, F.col("key")).otherwise(F.xxhash64("key", "at")).alias("job"))
+    outside = F.pmod(F.xxhash64("tag"), F.col("n_rest")).cast("int")
+    job = lambda i, j: F.xxhash64("key", i, j)
+    every = F.transform(F.sequence(F.lit(0), F.col("n_rest") - 1), lambda i: job(i, F.col("at")))
+    more = F.when(F.col("label") != F.col("top"), F.transform(F.sequence(F.lit(0), F.col("n") - 1), lambda j: job(outside, j))).otherwise(F.array().cast("array<long>"))
+    jobs = F.when(F.col("n") == 1, F.array("key")).otherwise(F.array_distinct(F.concat(every, more)))
+    return own.select("tag", "comp", F.explode(jobs).alias("job"))
+
+
+def candidates(own: DataFrame, classes: DataFrame, radius: int = RADIUS, block: int = BLOCK, whole: bool = True) -> DataFrame:
+    """(job, cls): groups of classes with different comp that pairs of signatures within the radius connect.
+
+    own: (key, tag, comp, label), buckets' members; classes: (cls, tag, sig)."""
+    comp = F.unhex(F.lpad(F.hex("comp"), 16, "0"))
+    rows = _jobs(own, block, whole).join(classes.select("tag", "cls", "sig"), "tag").select("job", "cls", F.concat("sig", comp).alias("sig"))
+
+    def near(names: list[bytes], sigs: list[bytes]) -> Iterator[tuple[int, bytes]]:
+        comps = [x[-8:] for x in sigs]
+        root = groups(close(_symbols([x[:-8] for x in sigs]), radius))
+        for i in np.unique(root[root != np.arange(len(root))]):
+            members = np.flatnonzero(root == i)
+            if len({comps[k] for k in members}) > 1:
+                found = [names[k] for k in members]
+                job = int.from_bytes(hashlib.blake2b(b"".join(found), digest_size=8).digest(), "little", signed=True)
+                for c in found:
+                    yield job, c
+
+    return _by_job(rows, "sig", near, "job long, cls binary").distinct()
+
+
+def _true_links(docs: DataFrame, classes: DataFrame, wanted: DataFrame, size: int, percent: int) -> DataFrame:
+    """Links (a, b) that connect what true links connect in the groups (job, cls)."""
     texts = docs.select(F.col("doc_id").alias("rep"), "text")
     reps = classes.select("cls", "rep").join(wanted.select("cls").distinct(), "cls", "left_semi")
     # of texts that share a doc_id, _sets() keeps those that have the class's digest
     sets = _sets(texts.join(reps, texts["rep"].eqNullSafe(reps["rep"])).select("cls", "text"), size)
-    rows = wanted.join(sets, "cls").repartition("job").sortWithinPartitions("job", "cls")
-
-    def found(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def pairs(names, sets):
-            # repeated rows bring a class's set again
-            names, sets = zip(*[(c, s) for c, s in dict(zip(names, sets, strict=True)).items()], strict=True)
-            if len(names) > 1:
-                root = linked([np.frombuffer(s, dtype=np.uint64) for s in sets], percent)
-                for i in np.flatnonzero(root != np.arange(len(names))):
-                    yield names[i], names[root[i]]
-
-        job, names, sets, out = None, [], [], []
-        for b in batches:
-            for j, c, s in zip(b.column("job").to_pylist(), b.column("cls").to_pylist(), b.column("shingles").to_pylist(), strict=True):
-                if j != job and names:
-                    out += pairs(names, sets)
-                    names, sets = [], []
-                job = j
-                names.append(c)
-                sets.append(s)
-            if len(out) > 10_000:
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.binary()), pa.array([x[1] for x in out], pa.binary())], ["a", "b"])
-                out = []
-        if names:
-            out += pairs(names, sets)
-        yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.binary()), pa.array([x[1] for x in out], pa.binary())], ["a", "b"])
 
-    return rows.mapInArrow(found, "a binary, b binary").distinct()
+    def true(names: list[bytes], sets: list[bytes]) -> Iterator[tuple[bytes, bytes]]:
+        root = linked([np.frombuffer(s, dtype=np.uint64) for s in sets], percent)
+        for i in np.flatnonzero(root != np.arange(len(names))):
+            yield names[i], names[root[i]]
+
+    return _by_job(wanted.join(sets, "cls"), "shingles", true, "a binary, b binary").distinct()
+
+
+def links(docs: DataFrame, sig: DataFrame, size: int = SHINGLE, percent: int = PERCENT, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) between classes that connect just what true links connect. sig: as signatures() gives it."""
+    classes = cut(sig.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.first("sig").alias("sig"), F.min("doc_id").alias("rep")).withColumn("tag", F.xxhash64("cls")))
+    own = entries(classes)
+    own = cut(own.join(own.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "key"))
+    first = own.where("early").select("key", "tag", F.col("tag").alias("comp"), F.col("tag").alias("label"))
+    wanted = cut(candidates(first, classes, RADIUS, block, False))
+    roots = components(_true_links(docs, classes, wanted, size, percent))
+    parts = classes.join(roots, classes["cls"] == roots["node"], "left").select("tag", F.xxhash64(F.coalesce("root", "cls")).alias("comp"))
+    largest = own.groupBy("tag").agg(F.max(F.struct("members", "key")).alias("most"))
+    label = F.when(F.col("most.key") != F.col("key"), F.col("most.key")).otherwise(F.col("comp")).alias("label")
+    second = own.join(largest.join(parts, "tag"), "tag").select("key", "tag", "comp", label)
+    wanted = cut(candidates(second, classes, RADIUS, block, True))
+    return _true_links(docs, classes, wanted, size, percent).unionByName(roots.select(F.col("node").alias("a"), F.col("root").alias("b")))
+
+
+def with_least(df: DataFrame, at: str, of: str, salt: str, name: str) -> DataFrame:
+    """df with name: the least `of` among the rows with the same `at`. Rows are dealt out by `at` and SALTS values of the hash of `salt`,
+    and only a minimum for each of these by `at` alone."""
+    df = df.withColumn("_salt", F.pmod(F.xxhash64(salt), F.lit(SALTS)))
+    part = df.groupBy(at, "_salt").agg(F.min(of).alias("_least"))
+    least = part.groupBy(at).agg(F.min("_least").alias(name))
+    return df.join(part.select(at, "_salt").join(least, at), [at, "_salt"]).drop("_salt")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -213,13 +308,12 @@ def components(edges: DataFrame) -> DataFrame:
     edges = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a != b").distinct())
     while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("m").alias("a"), "b").where("a != b").distinct()
-        down = large.groupBy("b").agg(F.min("a").alias("m"))
-        small = large.join(down, "b").select("a", "b", "m")
+        large = with_least(both, "a", "b", "b", "m").where("b > a").select(F.least("a", "m").alias("a"), "b").where("a != b").distinct()
+        small = with_least(large, "b", "a", "a", "m")
         new = small.select(F.col("m").alias("a"), "b").unionByName(small.select(F.col("m").alias("a"), F.col("a").alias("b"))).where("a != b").distinct()
         new = cut(new)
-        changed = new.exceptAll(edges).limit(1).count() or edges.exceptAll(new).limit(1).count()
+        with tidy(edges.sparkSession):
+            changed = new.exceptAll(edges).limit(1).count() or edges.exceptAll(new).limit(1).count()
         edges = new
         if not changed:
             return edges.select(F.col("b").alias("node"), F.col("a").alias("root"))
@@ -231,9 +325,8 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     roots = components(links(docs, sig, size, percent, block))
     classes = sig.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.min("doc_id").alias("least"))
     named = classes.join(roots, classes["cls"] == roots["node"], "left").select("cls", "least", F.coalesce("root", "cls").alias("root"))
-    least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = named.join(least, "root").select(F.col("cls").alias("_cls"), "component_id")
-    out = sig.drop("keys").join(named, sig["cls"] == named["_cls"], "left")
+    named = with_least(named, "root", "least", "cls", "component_id").select(F.col("cls").alias("_cls"), "component_id")
+    out = sig.drop("sig").join(named, sig["cls"] == named["_cls"], "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("cls").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 

@@ -33,17 +33,16 @@ import struct
 from array import array
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from tidemark.llm.base import table
+from tidemark.llm.base import small, table
 
 MARK = "▁"
-CACHE, KEPT_CHARS = 300_000, 48
+CACHE, KEPT_CHARS = 200_000, 48
 BEGINNINGS = (9, 6, 4)
 WINDOW, BLOCK, CLASSES = 4, 1 << 18, 4096
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -80,17 +79,22 @@ def _fields(raw: bytes) -> Iterator[tuple[int, object]]:
 
 
 class Spans(dict):
-    """Ids of committed spans: those met lately, and the encoder for all others."""
+    """Ids of committed spans as bytes of 32-bit numbers: those met lately, and the encoder for all others."""
 
     def __init__(self, own: Pieces):
         super().__init__()
         self.own, self.older = own, {}
 
-    def __missing__(self, span: str) -> tuple[int, ...]:
+    def __missing__(self, span: str) -> bytes:
         found = self.older.get(span)
         if found is None:
-            ids, other = self.own.ids, self.own.piece_ids
-            found = tuple(n for p in self.own.segments(span) for n in ((ids[p],) if p in ids else other(p)))
+            ids, other, numbers = self.own.ids, self.own.piece_ids, array("i")
+            for p in self.own.segments(span):
+                if (n := ids.get(p)) is not None:
+                    numbers.append(n)
+                else:
+                    numbers.extend(other(p))
+            found = numbers.tobytes()
         if len(span) <= KEPT_CHARS:
             if len(self) >= CACHE:
                 self.older = dict(self)
@@ -110,7 +114,7 @@ class Stream:
 
     def merges(self, first: int, beginning: bool) -> None:
         own, text, last = self.own, self.text, self.last
-        ids, joined, ends, n = own.ids, own.joined, own.ends, len(text)
+        known, joined, ends, n = own.own, own.joined, own.ends, len(text)
         if beginning and n > 3:
             for k in BEGINNINGS:
                 if k <= n and (found := own.beginnings.get(text[:k])):
@@ -121,8 +125,8 @@ class Stream:
             for k in ends.get(text[i - 2 : i], ()) if i > 1 else ():
                 j = i - k
                 if j >= 0:
-                    p, before = text[j:i], last[j]
-                    if p in ids:
+                    p, before = known.get(text[j:i]), last[j]
+                    if p is not None:
                         if not before:
                             break
                         ok = joined.get((before, p))
@@ -134,7 +138,7 @@ class Stream:
         if beginning:
             for k in BEGINNINGS:
                 if first <= k <= n:
-                    if len(own.beginnings) >= CACHE:
+                    if len(own.beginnings) >= CACHE // 4:
                         own.beginnings.clear()
                     own.beginnings[text[:k]] = last[1 : k + 1]
 
@@ -204,7 +208,9 @@ class Pieces:
                     raise ValueError("models with a normalisation table are not supported")
         if self.type not in (UNIGRAM, BPE) or USER in self.kinds or UNUSED in self.kinds:
             raise ValueError("only unigram and BPE models without user-defined or unused pieces are supported")
-        self.ids = {p: i for i, (p, k) in enumerate(zip(self.names, self.kinds, strict=True)) if k == NORMAL}
+        # inside, a space stands for the word mark, which keeps most strings at a byte a character
+        self.ids = {p.replace(MARK, " "): i for i, (p, k) in enumerate(zip(self.names, self.kinds, strict=True)) if k == NORMAL}
+        self.own = {p: p for p in self.ids}  # so that what is remembered shares its strings
         self.max_piece = max(map(len, self.ids), default=1)
         self.bytes = [next((i for i, p in enumerate(self.names) if p == f"<0x{b:02X}>" and self.kinds[i] == BYTE), None) for b in range(256)]
         self.unknown = next((i for i, k in enumerate(self.kinds) if k == UNKNOWN), 0)
@@ -261,7 +267,7 @@ class Pieces:
         n = self.ids.get(piece)
         if n is not None:
             return [n]
-        own = [self.bytes[b] for b in piece.encode("utf-8", "surrogatepass")]
+        own = [self.bytes[b] for b in piece.replace(" ", MARK).encode("utf-8", "surrogatepass")]
         return [self.unknown] if None in own else own
 
     def segments(self, chunks: str | Iterable[str]) -> Iterator[str]:
@@ -288,12 +294,12 @@ class Pieces:
     def normal(self, text: str) -> str:
         if self.squeeze:
             text = re.sub(" +", " ", text).strip(" ")
-        return (MARK if self.prefix and text else "") + text.replace(" ", MARK)
+        return (" " if self.prefix and text else "") + text.replace(MARK, " ")
 
     def encode(self, text: str | None) -> array:
         out = array("i")
         for spans in self.committed(self.normal(text or "")):
-            out.extend(chain.from_iterable(map(self.spans.__getitem__, spans)))
+            out.frombytes(b"".join(map(self.spans.__getitem__, spans)))
         return out
 
     def decode(self, ids: Iterable[int]) -> str:
@@ -335,7 +341,7 @@ def encode(docs: DataFrame, path: str, check: bool = False) -> DataFrame:
 
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = load(path)
-        for b in batches:
+        for b in small(batches):
             found, digests, same = [], [], []
             for t in b.column("text"):
                 text = t.as_py() or ""
@@ -358,7 +364,7 @@ def decode(coded: DataFrame, path: str) -> DataFrame:
 
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = load(path)
-        for b in batches:
+        for b in small(batches):
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([own.decode(x.as_py() or ()) for x in b.column("ids")], pa.string())], ["doc_id", "text"])
 
     return coded.select("doc_id", "ids").mapInArrow(made, "doc_id long, text string")
@@ -369,7 +375,7 @@ def round_trips(docs: DataFrame, path: str) -> DataFrame:
 
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = load(path)
-        for b in batches:
+        for b in small(batches):
             columns: list[list] = [[] for _ in range(6)]
             for t in b.column("text"):
                 text = t.as_py() or ""

@@ -21,7 +21,7 @@ import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.base import table, tidy
+from tidemark.llm.base import small, table, tidy
 
 FREQUENT = 50_000
 TASK_WORDS, TASK_COUNTED = 4_096, 200_000
@@ -88,7 +88,7 @@ def task_words(docs: DataFrame, path: str) -> DataFrame:
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, seen = Counts(path, {}), Counter()
-        for b in batches:
+        for b in small(batches):
             for t in b.column("text"):
                 if t.is_valid:
                     seen.update(own.pieces(t.as_py())[0])
@@ -120,7 +120,7 @@ def token_counts(docs: DataFrame, path: str) -> DataFrame:
         if path not in _own or _own[path].frequent is not shared.value:
             _own[path] = Counts(path, shared.value)
         own = _own[path]
-        for b in batches:
+        for b in small(batches):
             texts = [t or "" for t in b.column("text").to_pylist()]
             n = [own.count(t) for t in texts]
             sizes = [len(t.encode()) for t in texts]
