@@ -107,13 +107,26 @@ def test_fingerprints(spark):
     assert measures.check_mass(last, 2).first()["off"] == 0
 
 
+def plain_fixpoint(points, seeds):
+    """Profiles and classes by loops: distance plus the share of bins that one side alone fills, means, until nothing moves."""
+    far = lambda a, b: sum((x - y) ** 2 for x, y in zip(a, b)) ** 0.5 + sum((x > 0) != (y > 0) for x, y in zip(a, b)) / len(a)
+    while True:
+        of = [min(range(len(seeds)), key=lambda k: (far(p, seeds[k]), k)) for p in points]
+        new = [tuple(map(lambda x: sum(x) / len(x), zip(*own))) if (own := [p for p, c in zip(points, of) if c == k]) else tuple(s) for k, s in enumerate(seeds)]
+        if new == [tuple(s) for s in seeds]:
+            return new, of
+        seeds = new
+
+
 def test_class_profiles_reach_their_fixpoint(spark):
     data = [("a", 1.0, 0.0, 3), ("b", 0.9, 0.1, 3), ("c", 0.0, 1.0, 3), ("d", 0.5, 0.5, 2)]
     fps = spark.createDataFrame(data, "entity_id string, f1 double, f2 double, n long")
     profiles, sizes, members, _, converged = profile.class_profiles(fps, ProfileParams(q=2))
     assert converged and len(profiles) == 3 and sum(sizes) == 4
     of = {r["entity_id"]: r["class_id"] for r in members.collect()}
-    assert of["a"] == 2 and of["c"] == 1 and of["b"] == of["d"] == 3
+    want, classes = plain_fixpoint([r[1:3] for r in data], [(0, 1), (1, 0), (1, 1)])
+    assert [of[r[0]] for r in data] == [c + 1 for c in classes] == [2, 2, 1, 3]
+    assert all(p == pytest.approx(w) for p, w in zip(profiles, want, strict=True))
     assert profile.seed_rows(2) == [[0, 1], [1, 0], [1, 1]] and profile.seed_profiles(spark, 4).count() == 15
     for seeding in ("random", "kmeans++"):
         assert sum(profile.class_profiles(fps, ProfileParams(q=2, seeding=seeding))[1]) == 4

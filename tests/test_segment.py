@@ -46,7 +46,7 @@ def noisy(seed, n=80):
 @pytest.fixture(scope="module")
 def noise(spark):
     series = {f"e{i}": noisy(i) for i in range(12)}
-    return series, frame(spark, series).persist()
+    return series, frame(spark, series)
 
 
 def found(df):

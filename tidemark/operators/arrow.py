@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,7 +33,6 @@ def window_stats_arrow(sig: DataFrame, p: SegmentParams = LONG) -> DataFrame:
 
 def checked_moments(seg: DataFrame) -> DataFrame:
     """(entity_id, seg_id, var, iqr) by a grouped pandas aggregate: a check of the built-in expressions, not a path of its own."""
-    import pandas as pd
 
     @F.pandas_udf("double")
     def var(x: pd.Series) -> float:

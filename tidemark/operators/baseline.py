@@ -17,7 +17,7 @@ FIXED_LENGTHS = (100, 500, 1000)
 
 def reference_framework(sig: DataFrame, sp: SegmentParams = SHORT, q: int = 4, init_frac: float = 0.2, segments: DataFrame | None = None) -> stages.Profiled:
     """The earlier multi-set clustering: anchors from an initial sample by hash, one attribute set for both phases, plain Euclidean
-    grouping from random seeds. init_frac above one half is the case that is argued against."""
+    grouping of the remaining segments from random seeds. init_frac above one half is the case that is argued against: it leaves the smaller part to iterate over."""
     return stages.profiled(sig, sp, ProfileParams(q=q, feature_sets="same", lam=0.0, seeding="random"), segments, initial=init_frac)
 
 
@@ -45,14 +45,15 @@ def ablation(sig: DataFrame, names: list[str], sp: SegmentParams = SHORT, segmen
     table = variants()
     full = stages.profiled(sig, sp, *table["full"][:1], segments)
     label = lambda m: m.select("entity_id", F.col("class_id").cast("string").alias("label"))
-    out = None
+    out, held = None, list(full.held)
     for name in names:
         pp, initial = table[name]
         run = full if name == "full" else stages.profiled(sig, sp, pp, segments, initial)
+        held += run.held
         same = agreement(label(full.membership), label(run.membership))
         row = same.select(F.lit(name).alias("variant"), F.lit(len(run.anchors)).alias("anchors"), F.lit(sum(n > 0 for n in run.sizes)).alias("classes"), F.lit(run.rounds).alias("rounds"), F.lit(run.converged).alias("converged"), "rand", "v_measure")
         out = row if out is None else out.unionByName(row)
-    return out
+    return stages.settled(out, held)
 
 
 def fixed_baselines(sig: DataFrame, lengths: tuple[int, ...] = FIXED_LENGTHS) -> dict[int, DataFrame]:

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from dataclasses import replace
-from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -245,7 +244,7 @@ def _anchors(spark, d):
     codes = _shape_codes(spark, d).persist()
     centres = cluster.complete_linkage(codes, stages.SHAPE_CODES, Q)
     traced = cluster.back_trace(codes, stages.SHAPE_CODES, centres)
-    return traced.join(_moment_codes(spark, d), ["entity_id", "seg_id"])
+    return stages.settled(traced.join(_moment_codes(spark, d), ["entity_id", "seg_id"]), [codes])  # a row per anchor
 
 
 query("anchors")(_anchors)
@@ -260,7 +259,7 @@ _SWEEP = "q int, anchors int, least_gap double, codes int, degenerate boolean"
 def _q_sweep(spark, d):
     codes, moments = _shape_codes(spark, d).persist(), _moment_codes(spark, d).persist()
     rows = cluster.sweep_q(codes, stages.SHAPE_CODES, moments, stages.MOMENT_CODES)
-    return spark.createDataFrame([tuple(r.values()) for r in rows], _SWEEP)
+    return stages.settled(spark.createDataFrame([tuple(r.values()) for r in rows], _SWEEP), [codes, moments])
 
 
 query("q_sweep")(_q_sweep)
@@ -355,8 +354,9 @@ query("class_profiles_normalized")(lambda spark, d: _profiles(spark, d, normaliz
 
 def _temporal(spark, d):
     assigned = _assigned(spark, d).persist()
-    profiles, sizes, _, rounds, converged = profile.class_profiles(profile.fingerprints(assigned, Q), ProfileParams(mode="temporal"), profile.fingerprint_trajectory(assigned, Q).persist())
-    return _judged(_rounded(profile.profiles_frame(spark, profiles, sizes)), rounds, converged)
+    walked = profile.fingerprint_trajectory(assigned, Q).persist()
+    profiles, sizes, _, rounds, converged = profile.class_profiles(profile.fingerprints(assigned, Q), ProfileParams(mode="temporal"), walked)
+    return stages.settled(_judged(_rounded(profile.profiles_frame(spark, profiles, sizes)), rounds, converged), [assigned, walked])
 
 
 query("class_profiles_temporal")(_temporal)
@@ -430,7 +430,7 @@ query("describe_anchors", _with(*_ASSIGNED, t.shapes(), "spread AS (SELECT entit
 
 def _full(spark, d):
     run = stages.profiled(s.supplier_signal(spark, d), SHORT)
-    return score.relative_rank(run.scores)
+    return stages.settled(score.relative_rank(run.scores), run.held)
 
 
 query("profile_scores")(_full)
@@ -439,11 +439,12 @@ for _name, _variants in (("ablation_distance", ["full", "euclidean", "multiplica
 
 
 def _axes(spark, d):
-    out = None
+    out, held = None, []
     for axis, run in baseline.profile_axes(s.axis_signals(spark, d)).items():
+        held += run.held
         one = run.fingerprints.agg(F.count("*").alias("entities"), F.round(F.avg("n"), 4).alias("segments_each")).select(F.lit(axis).alias("axis"), F.lit(len(run.anchors)).alias("anchors"), F.lit(sum(n > 0 for n in run.sizes)).alias("classes"), "entities", "segments_each")
         out = one if out is None else out.unionByName(one)
-    return out
+    return stages.settled(out, held)
 
 
 query("axes_profiles")(_axes)
@@ -453,10 +454,13 @@ def _axes_q(spark, d):
     sig, rows = s.axis_signals(spark, d).persist(), []
     for axis in s.AXES:
         own = sig.where(F.col("group_id") == axis)
-        shapes, moments = stages.described(own, segment.marks_to_segments(own, segment.vl_marks(own, SHORT)))
-        swept = cluster.sweep_q(stages.coded(shapes, features.SHAPE).persist(), stages.SHAPE_CODES, stages.coded(moments, features.MOMENTS).persist(), stages.MOMENT_CODES, range(3, 7))
-        rows += [(axis, *r.values()) for r in swept]
-    return spark.createDataFrame(rows, "axis string, " + _SWEEP)
+        held = []
+        shapes, moments = stages.described(own, segment.marks_to_segments(own, segment.vl_marks(own, SHORT)), held)
+        held += [stages.coded(shapes, features.SHAPE).persist(), stages.coded(moments, features.MOMENTS).persist()]
+        rows += [(axis, *r.values()) for r in cluster.sweep_q(held[1], stages.SHAPE_CODES, held[2], stages.MOMENT_CODES)]
+        for df in held:
+            df.unpersist()
+    return stages.settled(spark.createDataFrame(rows, "axis string, " + _SWEEP), [sig])
 
 
 query("axes_q")(_axes_q)
@@ -471,11 +475,4 @@ def _purity(spark: SparkSession, d: str) -> DataFrame:
     sig = s.vector_signal(spark, d)
     run = stages.profiled(sig, SHORT)
     labels = sig.groupBy("entity_id").agg(F.first("group_id").alias("label"))
-    return measures.agreement(run.membership.select("entity_id", F.col("class_id").cast("string").alias("label")), labels)
-
-
-@lru_cache(maxsize=1)
-def names() -> tuple[str, ...]:
-    from tidemark.plans.registry import QUERIES
-
-    return tuple(QUERIES)
+    return stages.settled(measures.agreement(run.membership.select("entity_id", F.col("class_id").cast("string").alias("label")), labels), run.held)

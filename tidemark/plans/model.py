@@ -58,6 +58,7 @@ class Profiler:
     def fit(self, sig: DataFrame) -> ProfileModel:
         self.run = run = stages.profiled(sig, self.sp, self.pp)
         cuts = [tuple(r) for r in discretize.fit_cutoffs(run.moments, features.MOMENTS).collect()]  # five rows
+        run.release()
         return ProfileModel(self.sp, self.pp, cuts, run.anchors, run.profiles, run.sizes)
 
     def register_views(self, sig: DataFrame) -> None:

@@ -111,9 +111,9 @@ query("sample_hash")(lambda spark, d: _user(spark, d).where(F.pmod(F.xxhash64("e
 query("join_broadcast", "SELECT n_name, count(*) AS lines, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey GROUP BY 1")(
     lambda spark, d: s.load_table(spark, d, "lineitem", ["l_suppkey", "l_quantity"]).join(joins.small(s.load_table(spark, d, "supplier", ["s_suppkey", "s_nationkey"])), F.col("l_suppkey") == F.col("s_suppkey")).join(joins.small(s.load_table(spark, d, "nation", ["n_nationkey", "n_name"])), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("lines"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
 )
-_ORDER_LINES = "SELECT o_orderpriority, count(*) AS lines, round(sum(l_extendedprice), 1) AS price FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1"
+_ORDER_LINES = "SELECT o_orderpriority, count(*) AS lines, CAST(sum(CAST(l_extendedprice AS DECIMAL(15, 2))) AS DOUBLE) AS price FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1"
 for _h in ("merge", "shuffle_hash"):
-    query(f"join_{_h}", _ORDER_LINES)(lambda spark, d, h=_h: s.load_table(spark, d, "orders", ["o_orderkey", "o_orderpriority"]).hint(h).join(s.load_table(spark, d, "lineitem", ["l_orderkey", "l_extendedprice"]), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.round(F.sum("l_extendedprice"), 1).alias("price")))
+    query(f"join_{_h}", _ORDER_LINES)(lambda spark, d, h=_h: s.load_table(spark, d, "orders", ["o_orderkey", "o_orderpriority"]).hint(h).join(s.load_table(spark, d, "lineitem", ["l_orderkey", "l_extendedprice"]), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.sum(F.col("l_extendedprice").cast("decimal(15, 2)")).cast("double").alias("price")))
 _SEGS = (_U, t.marks(SHORT), t.segments())
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
@@ -35,11 +36,28 @@ class Profiled:
     rounds: int
     converged: bool
     scores: DataFrame | None
+    held: tuple[DataFrame, ...] = ()
 
+    def release(self) -> None:
+        """Give back what the run holds in memory and on disk; its frames can still be read, at the cost of computing them again."""
+        for df in self.held:
+            df.unpersist()
 
-def described(sig: DataFrame, segments: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Shape and moment features of segments."""
-    seg = attach_segments(sig.select("entity_id", "seq", "value"), segments).persist()
+
+def settled(small: DataFrame, held: Iterable[DataFrame]) -> DataFrame:
+    """A result of a few rows by value; what it was computed from is given back."""
+    try:
+        return small.sparkSession.createDataFrame(small.collect(), small.schema)
+    finally:
+        for df in held:
+            df.unpersist()
+
+
+def described(sig: DataFrame, segments: DataFrame, held: list[DataFrame] | None = None) -> tuple[DataFrame, DataFrame]:
+    """Shape and moment features of segments. held: persist the samples with their segments, and add them to this list."""
+    seg = attach_segments(sig.select("entity_id", "seq", "value"), segments)
+    if held is not None:
+        held.append(seg.persist())
     return features.shape_features(seg), features.moment_features(seg)
 
 
@@ -57,17 +75,18 @@ def uncoded(df: DataFrame, columns: tuple[str, ...]) -> DataFrame:
 def profiled(sig: DataFrame, sp: SegmentParams = SHORT, pp: ProfileParams = ProfileParams(), segments: DataFrame | None = None, initial: float | None = None, override: list[int] | None = None) -> Profiled:
     """All three stages over a signal.
 
-    initial: share of the segments, by hash, that anchors are sought in (None: all of them).
-    The signal, its segments and features are persisted (memory and disk), as every step reads them.
+    initial: share of the segments, by hash, that anchors are sought in; the others are iterated over (None: all of them for both).
+    The signal, its segments and features are persisted (memory and disk), as every step reads them, until release().
     """
-    sig = sig.persist()
-    segments = (segment(sig, sp) if segments is None else segments).persist()
-    shapes, moments = described(sig, segments)
-    shapes, moments = shapes.persist(), moments.persist()
+    segments = segment(sig, sp) if segments is None else segments
+    held = [sig.persist(), segments.persist()]
+    shapes, moments = described(sig, segments, held)
+    held += [shapes.persist(), moments.persist()]
     code = coded if pp.discretize else (lambda df, columns, _=None: uncoded(df, columns))
     sc, mc = code(shapes, features.SHAPE, pp.bins), code(moments, features.MOMENTS, pp.bins)
     first, first_columns = (sc, SHAPE_CODES) if pp.feature_sets == "two" else (mc, MOMENT_CODES)
-    sample = first if initial is None else first.where(F.pmod(F.xxhash64("entity_id", "seg_id"), F.lit(100)) < round(initial * 100))
+    drawn = F.pmod(F.xxhash64("entity_id", "seg_id"), F.lit(100)) < round((initial or 0.0) * 100)
+    sample = first if initial is None else first.where(drawn)
     centres = cluster.complete_linkage(sample, first_columns, pp.q)
     traced = cluster.back_trace(sample, first_columns, centres, pp.ties)
     one = traced.groupBy("anchor").agg(F.min(F.struct("entity_id", "seg_id")).alias("s")).select("anchor", "s.*")
@@ -78,10 +97,10 @@ def profiled(sig: DataFrame, sp: SegmentParams = SHORT, pp: ProfileParams = Prof
         rows = [by[a] for a in profile.order_anchors(rows, override)]
     anchors = [[float(r[c]) for c in MOMENT_CODES] for r in rows]
     pp = replace(pp, q=len(anchors))
-    assigned = profile.assign_anchors(mc, anchors, MOMENT_CODES)
+    assigned = profile.assign_anchors(mc if initial is None else mc.where(~drawn), anchors, MOMENT_CODES)
     trajectory = profile.fingerprint_trajectory(assigned, pp.q) if pp.mode == "temporal" else None
     fps = profile.fingerprints(assigned, pp.q)
     profiles, sizes, members, rounds, converged = profile.class_profiles(fps, pp, trajectory)
     frame = profile.profiles_frame(sig.sparkSession, profiles, sizes)
     scores = score.template_scores(frame) if pp.q == 4 else None
-    return Profiled(segments, shapes, moments, sc, mc, centres, traced, anchors, assigned, fps, profiles, sizes, members, rounds, converged, scores)
+    return Profiled(segments, shapes, moments, sc, mc, centres, traced, anchors, assigned, fps, profiles, sizes, members, rounds, converged, scores, tuple(held))
