@@ -6,21 +6,20 @@
    number of symbols that differ. By the pigeonhole principle, two signatures at most RADIUS apart agree, up to an allowed
    number of errors, in one of the chunks: RADIUS + 1 - CHUNKS chunks are allowed one error, the others none. A
    chunk with e errors is entered once for each choice of e symbols left out. So all pairs within the radius
-   meet in a bucket. With the defaults a pair of Jaccard likeness 0.80 lies beyond the radius with a chance of 7e-5, one of 0.85 of 1e-7.
-3. Two rounds look into the buckets. The first takes EARLY chunks and cuts buckets of more than BLOCK members into blocks that are
-   searched by themselves; it connects most near copies. The second takes all buckets. Members that need no comparing with each other share a label: those
-   whose largest bucket is the same other one, where they are compared, and among the rest those that the first round connected. A bucket of one label
-   goes; else the members outside its commonest label are paired with all its members, in blocks. Nothing is capped: no pair
-   within the radius is passed over unless links connect it already.
-   Signatures are compared first, and only classes connected by pairs within the radius go on, as one group; groups with the same members are one.
+   meet in a bucket, and pairs beyond it often do: with the defaults a pair of Jaccard likeness 0.80 meets nowhere with a chance of
+   1.4e-4, one of 0.85 of 5e-6 and one of 0.9 of less than 1e-7. Pairs that meet but lie more than FAR apart are dropped (0.80: 1e-6).
+3. Buckets of one class go. Members that need no comparing with each other share a label: those whose largest bucket is the same other one, where
+   they are compared. A bucket of one label goes; else the members outside its commonest label are paired with all its members, in blocks of BLOCK;
+   nothing is capped. Signatures are compared first, and only classes connected by pairs that are near enough go on, as one group; groups with the same
+   members are one.
 4. Full sets are made for these classes alone. A task has the sets of a group and finds all its true links exactly,
    but reports, for each part of it that they connect, one link per member.
 5. Connected components by alternating large-star and small-star steps, each written to the
    checkpoint folder; a node's least neighbour comes through salted minima, so the centre of a star is no hot key.
    Links and labels never come to the driver, only whether something changed.
 
-Work within one bucket grows with the square of those of its different member sets that no likeness connects, in tasks of at most 2 x BLOCK
-members; exact copies do not count. Each round shuffles texts once to make sets, deduplicate() once more; shuffle files go when a step ends.
+Work within one bucket grows with the square of its different member sets, in tasks of at most 2 x BLOCK members; exact copies do not count, and
+buckets that others contain cost nothing. Texts are shuffled once to make sets, and once more by deduplicate(); shuffle files go when a step ends.
 
 Defined cases: a null text or one without words has an empty set, links with nothing and is kept;
 of documents with null doc_id the component is the smallest id that is not null; repeated
@@ -43,8 +42,7 @@ from pyspark.sql import functions as F
 from tidemark.llm.base import cut, small, table, tidy
 from tidemark.llm.shingles import SHINGLE, mix, shingle_set
 
-CHUNKS, ROWS, BITS, RADIUS = 25, 4, 16, 36
-EARLY = 4
+CHUNKS, ROWS, BITS, RADIUS, FAR = 20, 5, 16, 20, 40
 BLOCK = 128
 SALTS = 16
 PERCENT = 85
@@ -120,7 +118,7 @@ def _symbols(sigs: list[bytes]) -> np.ndarray:
 
 
 def entries(classes: DataFrame, chunks: int = CHUNKS, radius: int = RADIUS) -> DataFrame:
-    """(tag, key, early): each class in all its buckets; early marks the first round's."""
+    """(tag, key): each class in all its buckets."""
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in small(batches):
@@ -130,8 +128,7 @@ def entries(classes: DataFrame, chunks: int = CHUNKS, radius: int = RADIUS) -> D
                 yield pa.RecordBatch.from_arrays([b.column("tag"), flat], ["tag", "keys"])
 
     made = classes.select("tag", "sig").mapInArrow(keyed, "tag long, keys array<long>")
-    # the last keys are those of most symbols
-    return made.select("tag", (F.size("keys") - EARLY).alias("n"), F.posexplode("keys").alias("at", "key")).select("tag", "key", (F.col("at") >= F.col("n")).alias("early"))
+    return made.select("tag", F.explode(F.array_distinct("keys")).alias("key"))
 
 
 def _sets(docs: DataFrame, size: int) -> DataFrame:
@@ -160,12 +157,12 @@ def groups(near: np.ndarray) -> np.ndarray:
     return root
 
 
-def close(symbols: np.ndarray, radius: int = RADIUS) -> np.ndarray:
-    """Which signatures (rows) are at most radius apart."""
+def close(symbols: np.ndarray, far: int = FAR) -> np.ndarray:
+    """Which signatures (rows) are at most far apart."""
     apart = np.zeros((len(symbols),) * 2, dtype=np.uint16)
     for column in symbols.T:
         apart += column[:, None] != column[None, :]
-    return apart <= radius
+    return apart <= far
 
 
 def linked(sets: list[np.ndarray], percent: int = PERCENT) -> np.ndarray:
@@ -221,44 +218,36 @@ def _by_job(rows: DataFrame, value: str, each, schema: str) -> DataFrame:
     return rows.select("job", "cls", value).repartition("job").sortWithinPartitions("job", "cls").mapInArrow(made, schema)
 
 
-def _jobs(own: DataFrame, block: int, whole: bool) -> DataFrame:
-    """(tag, comp, job): what is to be compared of buckets (key, tag, comp, label) with members of different label; whole: all their pairs, or those within blocks."""
-    kinds = own.groupBy("key", "label").agg(F.count("*").alias("k"), F.bit_xor("tag").alias("x"), F.bit_xor(F.xxhash64("tag")).alias("y"))
-    buckets = kinds.groupBy("key").agg(F.sum("k").alias("members"), F.count("*").alias("parts"), F.max(F.struct("k", "label")).alias("top"), F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"))
-    # of the first round's buckets with the same members one is enough; in the second their labels see to that
-    buckets = buckets.where("parts > 1")
-    buckets = buckets.select(F.struct("key", "top").alias("b"), "members") if whole else buckets.groupBy("members", "x", "y").agg(F.min(F.struct("key", "top")).alias("b"))
-    rest = F.col("members") - F.col("b.top.k")
-    blocks = lambda n, of: F.ceil(n / of).cast("int")
-    buckets = buckets.select("b.key", F.col("b.top.label").alias("top"), blocks(F.col("members"), block).alias("n"), blocks(rest, block).alias("n_rest"))
+def jobs(own: DataFrame, block: int = BLOCK) -> DataFrame:
+    """(tag, job): what is to be compared of buckets (key, tag, label) with members of different label: all pairs of different label are in some job."""
+    kinds = own.groupBy("key", "label").agg(F.count("*").alias("k"))
+    buckets = kinds.groupBy("key").agg(F.sum("k").alias("members"), F.count("*").alias("parts"), F.max(F.struct("k", "label")).alias("top")).where("parts > 1")
+    blocks = lambda n: F.ceil(n / block).cast("int")
+    rest = F.col("members") - F.col("top.k")
+    buckets = buckets.select("key", F.col("top.label").alias("top"), (rest * 2 > F.col("members")).alias("mixed"), blocks(F.col("members")).alias("n"), blocks(rest).alias("n_rest"))
     own = own.join(buckets, "key").withColumn("at", F.pmod("tag", F.col("n")).cast("int"))
-    if not whole:
-        return own.select("tag", "comp", F.when(F.col("n") == 1, F.col("key")).otherwise(F.xxhash64("key", "at")).alias("job"))
     outside = F.pmod(F.xxhash64("tag"), F.col("n_rest")).cast("int")
-    job = lambda i, j: F.xxhash64("key", i, j)
-    every = F.transform(F.sequence(F.lit(0), F.col("n_rest") - 1), lambda i: job(i, F.col("at")))
-    more = F.when(F.col("label") != F.col("top"), F.transform(F.sequence(F.lit(0), F.col("n") - 1), lambda j: job(outside, j))).otherwise(F.array().cast("array<long>"))
-    jobs = F.when(F.col("n") == 1, F.array("key")).otherwise(F.array_distinct(F.concat(every, more)))
-    return own.select("tag", "comp", F.explode(jobs).alias("job"))
+    each = lambda n: F.sequence(F.lit(0), n - 1)
+    two = F.transform(each(F.col("n")), lambda j: F.xxhash64("key", F.least(j, F.col("at")), F.greatest(j, F.col("at"))))
+    every = F.transform(each(F.col("n_rest")), lambda i: F.xxhash64("key", i, F.col("at")))
+    more = F.when(F.col("label") != F.col("top"), F.transform(each(F.col("n")), lambda j: F.xxhash64("key", outside, j))).otherwise(F.array().cast("array<long>"))
+    found = F.when(F.col("n") == 1, F.array("key")).when(F.col("mixed"), two).otherwise(F.array_distinct(F.concat(every, more)))
+    return own.select("tag", F.explode(found).alias("job"))
 
 
-def candidates(own: DataFrame, classes: DataFrame, radius: int = RADIUS, block: int = BLOCK, whole: bool = True) -> DataFrame:
-    """(job, cls): groups of classes with different comp that pairs of signatures within the radius connect.
+def candidates(own: DataFrame, classes: DataFrame, far: int = FAR, block: int = BLOCK) -> DataFrame:
+    """(job, cls): groups of classes that pairs of signatures at most far apart connect.
 
-    own: (key, tag, comp, label), buckets' members; classes: (cls, tag, sig)."""
-    comp = F.unhex(F.lpad(F.hex("comp"), 16, "0"))
-    rows = _jobs(own, block, whole).join(classes.select("tag", "cls", "sig"), "tag").select("job", "cls", F.concat("sig", comp).alias("sig"))
+    own: (key, tag, label), buckets' members; classes: (cls, tag, sig)."""
+    rows = jobs(own, block).join(classes.select("tag", "cls", "sig"), "tag")
 
     def near(names: list[bytes], sigs: list[bytes]) -> Iterator[tuple[int, bytes]]:
-        comps = [x[-8:] for x in sigs]
-        root = groups(close(_symbols([x[:-8] for x in sigs]), radius))
+        root = groups(close(_symbols(sigs), far))
         for i in np.unique(root[root != np.arange(len(root))]):
-            members = np.flatnonzero(root == i)
-            if len({comps[k] for k in members}) > 1:
-                found = [names[k] for k in members]
-                job = int.from_bytes(hashlib.blake2b(b"".join(found), digest_size=8).digest(), "little", signed=True)
-                for c in found:
-                    yield job, c
+            found = [names[k] for k in np.flatnonzero(root == i)]
+            job = int.from_bytes(hashlib.blake2b(b"".join(found), digest_size=8).digest(), "little", signed=True)
+            for c in found:
+                yield job, c
 
     return _by_job(rows, "sig", near, "job long, cls binary").distinct()
 
@@ -283,15 +272,10 @@ def links(docs: DataFrame, sig: DataFrame, size: int = SHINGLE, percent: int = P
     classes = cut(sig.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.first("sig").alias("sig"), F.min("doc_id").alias("rep")).withColumn("tag", F.xxhash64("cls")))
     own = entries(classes)
     own = cut(own.join(own.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "key"))
-    first = own.where("early").select("key", "tag", F.col("tag").alias("comp"), F.col("tag").alias("label"))
-    wanted = cut(candidates(first, classes, RADIUS, block, False))
-    roots = components(_true_links(docs, classes, wanted, size, percent))
-    parts = classes.join(roots, classes["cls"] == roots["node"], "left").select("tag", F.xxhash64(F.coalesce("root", "cls")).alias("comp"))
     largest = own.groupBy("tag").agg(F.max(F.struct("members", "key")).alias("most"))
-    label = F.when(F.col("most.key") != F.col("key"), F.col("most.key")).otherwise(F.col("comp")).alias("label")
-    second = own.join(largest.join(parts, "tag"), "tag").select("key", "tag", "comp", label)
-    wanted = cut(candidates(second, classes, RADIUS, block, True))
-    return _true_links(docs, classes, wanted, size, percent).unionByName(roots.select(F.col("node").alias("a"), F.col("root").alias("b")))
+    label = F.when(F.col("most.key") != F.col("key"), F.col("most.key")).otherwise(F.col("tag")).alias("label")
+    wanted = cut(candidates(own.join(largest, "tag").select("key", "tag", label), classes, FAR, block))
+    return _true_links(docs, classes, wanted, size, percent)
 
 
 def with_least(df: DataFrame, at: str, of: str, salt: str, name: str) -> DataFrame:
