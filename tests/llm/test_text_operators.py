@@ -113,6 +113,27 @@ def test_fingerprint_cases(spark):
     assert twice.count() == 3 and len({r["fingerprint"] for r in twice.collect()}) == 2
 
 
+def test_neighbours_within_the_radius_equal_brute_force(spark, sf):
+    d = spark.read.parquet(f"{sf}/documents.parquet")
+    got = simhash.searched(d, radius=6, every=7).collect()
+    prints = {r["doc_id"]: int(r["fingerprint"], 16) for r in got}
+    assert len(got) == d.count() == len(prints)
+    for r in got:
+        near = sum((prints[r["doc_id"]] ^ v).bit_count() <= 6 for v in prints.values()) - 1
+        assert r["n_within"] == (near if r["doc_id"] % 7 == 0 else None)
+    assert sum(r["n_within"] or 0 for r in got) > 0
+
+
+def test_search_cases(spark):
+    texts = ["a b c d e f"] * 4 + [None, "", "x y z"]
+    got = simhash.searched(docs(spark, texts, [50, 50, 1, None, 100, 2, 150])).collect()
+    assert sorted((r["doc_id"] is None, r["doc_id"], r["n_within"]) for r in got if r["doc_id"] is not None) == [
+        (False, 1, None), (False, 2, None), (False, 50, 3), (False, 50, 3), (False, 100, 1), (False, 150, 0),
+    ]
+    assert [r["n_within"] for r in got if r["doc_id"] is None] == [None]
+    assert simhash.searched(docs(spark, texts).limit(0)).count() == 0
+
+
 def test_hamming_search_is_exhaustive(spark):
     import random
 

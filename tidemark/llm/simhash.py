@@ -10,8 +10,12 @@ Documents are dealt to ranges of ids; the first ones of a range also go to the r
 before, so a neighbour needs no window over all rows and results do not depend on
 where the ranges lie.
 
+The search takes different fingerprints only: equal ones are counted before anything is
+looked up, so a large group of copies is one fingerprint on either side.
+
 Defined cases: a null text is the empty text; it has no terms and fingerprint zero;
-a lone document is its own neighbour; repeated rows each count as a document; an empty table gives an
+a lone document is its own neighbour; repeated rows each count as a document, also as
+each other's neighbours in the search; a null doc_id is never a query; an empty table gives an
 empty result; other columns are ignored.
 """
 
@@ -22,10 +26,15 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.base import ascii_lower, matches, partitions, table, window_hash
+from tidemark.llm.base import ascii_lower, cut, matches, partitions, table, window_hash
 
 SHINGLE = 5
 BITS = 128
+RADIUS = 3
+#: Documents whose id this divides are the queries of the registered search.
+EVERY = 50
+#: Shares that the rows of one fingerprint are dealt to when counts are joined back.
+SALTS = 32
 WORD = r"[^\x20\x09-\x0D]+"
 _FIELD = 21
 _BLOCK = 20
@@ -126,6 +135,11 @@ def with_next(docs: DataFrame) -> DataFrame:
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """Per document row: its fingerprint, that of its edited text, and likenesses."""
+    return _marked(docs).drop("hi", "lo")
+
+
+def _marked(docs: DataFrame) -> DataFrame:
+    """What fingerprints() gives, and the fingerprint's halves hi and lo."""
     rows = with_next(docs)
     n = F.char_length("text")
     half = F.floor(n / 2).cast("int")
@@ -146,17 +160,16 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     per = per.withColumns({"nhi": F.lead("hi").over(order), "nlo": F.lead("lo").over(order)}).where(~F.col("halo"))
     return per.select(
         "doc_id", "n_chars", F.lower(F.hex("sha")).alias("edited_sha256"), as_text(F.col("hi"), F.col("lo")).alias("fingerprint"), as_text(F.col("ehi"), F.col("elo")).alias("edited_fingerprint"),
-        likeness(F.col("hi"), F.col("lo"), F.col("ehi"), F.col("elo")).alias("near_edited"), likeness(F.col("hi"), F.col("lo"), F.col("nhi"), F.col("nlo")).alias("near_next"),
+        likeness(F.col("hi"), F.col("lo"), F.col("ehi"), F.col("elo")).alias("near_edited"), likeness(F.col("hi"), F.col("lo"), F.col("nhi"), F.col("nlo")).alias("near_next"), "hi", "lo",
     )
 
 
-def hamming_search(queries: DataFrame, corpus: DataFrame, radius: int = 3, blocks: int | None = None) -> DataFrame:
-    """All (query_id, id, distance) with fingerprints at most radius bits apart.
+def near_pairs(queries: DataFrame, corpus: DataFrame, radius: int = RADIUS, blocks: int | None = None) -> DataFrame:
+    """All pairs (hi, lo, chi, clo, distance) of a query's and a corpus fingerprint at most radius bits apart, once each.
 
-    queries and corpus: (id, hi, lo), ids unlike. The 128 bits are cut into blocks (radius + 2 unless
+    queries and corpus: rows with hi and lo. The 128 bits are cut into blocks (radius + 2 unless
     told); radius of them can differ at most, so each choice of the others is one permuted table,
-    looked up by its masked bits. Equal fingerprints are searched once and spread at the end.
-    Null fingerprints match nothing.
+    looked up by its masked bits. Null fingerprints match nothing.
     """
     blocks = blocks or radius + 2
     if not 0 <= radius < blocks <= BITS:
@@ -165,14 +178,33 @@ def hamming_search(queries: DataFrame, corpus: DataFrame, radius: int = 3, block
     signed = lambda x: x - (1 << 64) if x >= 1 << 63 else x
     masks = [sum(((1 << edges[b + 1]) - 1) ^ ((1 << edges[b]) - 1) for b in kept) for kept in combinations(range(blocks), blocks - radius)]
     keys = F.array(*[F.xxhash64(F.lit(i), F.col("hi").bitwiseAND(F.lit(signed(m >> 64))), F.col("lo").bitwiseAND(F.lit(signed(m & ((1 << 64) - 1))))) for i, m in enumerate(masks)])
-    some = lambda df: df.where(F.col("hi").isNotNull() & F.col("lo").isNotNull())
-    q = some(queries).select("hi", "lo").distinct().select("hi", "lo", F.explode(keys).alias("k"))
-    c = some(corpus).select(F.col("hi"), F.col("lo")).distinct().select(F.col("hi"), F.col("lo"), F.explode(keys).alias("k")).withColumnsRenamed({"hi": "chi", "lo": "clo"})
+    different = lambda df: df.where(F.col("hi").isNotNull() & F.col("lo").isNotNull()).select("hi", "lo").distinct().select("hi", "lo", F.explode(keys).alias("k"))
     far = F.bit_count(F.col("hi").bitwiseXOR(F.col("chi"))) + F.bit_count(F.col("lo").bitwiseXOR(F.col("clo")))
-    pairs = q.join(c, "k").withColumn("distance", far).where(F.col("distance") <= radius).select("hi", "lo", "chi", "clo", "distance").distinct()
-    pairs = pairs.join(queries.select(F.col("id").alias("query_id"), "hi", "lo"), ["hi", "lo"])
+    met = different(queries).join(different(corpus).withColumnsRenamed({"hi": "chi", "lo": "clo"}), "k")
+    return met.withColumn("distance", far).where(F.col("distance") <= radius).select("hi", "lo", "chi", "clo", "distance").distinct()
+
+
+def hamming_search(queries: DataFrame, corpus: DataFrame, radius: int = RADIUS, blocks: int | None = None) -> DataFrame:
+    """All (query_id, id, distance) with fingerprints at most radius bits apart; queries and corpus: (id, hi, lo), ids unlike."""
+    pairs = near_pairs(queries, corpus, radius, blocks).join(queries.select(F.col("id").alias("query_id"), "hi", "lo"), ["hi", "lo"])
     return pairs.join(corpus.select("id", F.col("hi").alias("chi"), F.col("lo").alias("clo")), ["chi", "clo"]).select("query_id", "id", "distance")
 
 
+def hamming_counts(queries: DataFrame, corpus: DataFrame, radius: int = RADIUS, blocks: int | None = None) -> DataFrame:
+    """Per different query fingerprint (hi, lo): n, the corpus rows at most radius bits from it. No pair of rows is made."""
+    copies = corpus.groupBy(F.col("hi").alias("chi"), F.col("lo").alias("clo")).agg(F.count("*").alias("copies"))
+    return near_pairs(queries, corpus, radius, blocks).join(copies, ["chi", "clo"]).groupBy("hi", "lo").agg(F.sum("copies").alias("n"))
+
+
+def searched(docs: DataFrame, radius: int = RADIUS, every: int = EVERY) -> DataFrame:
+    """fingerprints() and n_within: for documents whose id `every` divides, how many others have a fingerprint at most radius bits away; else null."""
+    rows = cut(_marked(docs))
+    is_query = F.coalesce(F.col("doc_id") % every == 0, F.lit(False))
+    counts = hamming_counts(rows.where(is_query), rows, radius).select("hi", "lo", "n", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    queries = rows.where(is_query).withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
+    found = queries.join(counts, ["hi", "lo", "salt"]).withColumn("n_within", F.col("n") - 1).drop("salt", "n")
+    return found.unionByName(rows.where(~is_query).withColumn("n_within", F.lit(None).cast("long"))).drop("hi", "lo")
+
+
 def op5_fingerprint(spark, sf_dir):
-    return fingerprints(table(spark, sf_dir, "documents"))
+    return searched(table(spark, sf_dir, "documents"))
