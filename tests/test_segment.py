@@ -73,6 +73,8 @@ def test_scaling_keeps_marks(noise):
 def test_marks_do_not_depend_on_the_start(noise):
     r = segment.start_robustness(noise[1], (1, 4, 20), TINY).collect()
     assert all(x["due"] == x["found"] for x in r) and sum(x["due"] for x in r) > 0
+    signs = noise[1].withColumn("entity_id", F.concat(F.lit("@"), "entity_id", F.lit("@1")))
+    assert segment.start_robustness(signs, (1, 4, 20), TINY).collect() == r
 
 
 def test_edge_signals(spark):

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from tidemark.operators import segment
 from tidemark.params import SHORT
+from tidemark.sources import files
 from tidemark.sources import signals as s
 from tidemark.streaming import streams
 
@@ -45,12 +46,38 @@ def test_sinks(spark, tmp_path):
     sink(coded.where("seg_id = 0"), 0)
     sink(coded.where("seg_id = 1"), 1)
     assert {tuple(r) for r in sink.fingerprints(spark).collect()} == {("a", 0.5, 0.5, 2), ("b", 0.0, 1.0, 1)}
-    cuts = streams.CutoffSink(("x",))
+    cuts = streams.CutoffSink(("x",), str(tmp_path / "x"))
     for lo in (0, 500):
         cuts(spark.range(lo, lo + 500).select(F.col("id").cast("double").alias("x")), lo)
     assert cuts.rows[0]["q2"] == pytest.approx(500, abs=20)
 
 
+def test_sinks_after_replays_and_restarts(spark, tmp_path):
+    rows = [("a", 0, 1), ("a", 1, 5), ("b", 0, 5), ("b", 1, 5), ("c", 1, 1), ("a", 2, 1)]
+    coded = spark.createDataFrame(rows, "entity_id string, seg_id int, c1 int")
+    batches = [coded.where(F.col("seg_id") == i) for i in range(3)]
+    make = lambda name: streams.ProfileSink(str(tmp_path / name), [[1.0], [5.0]], ("c1",))
+    state = lambda s: [sorted(map(tuple, f(spark).collect())) for f in (s.fingerprints, s.class_profiles, s.membership)]
+    plain = make("plain")
+    for i, b in enumerate(batches):
+        plain(b, i)
+    first = make("lost")
+    for i in (0, 1, 1):
+        first(batches[i], i)
+    assert state(make("lost")) == state(first)
+    second = make("lost")
+    for i in (1, 2, 2):
+        second(batches[i], i)
+    assert state(second) == state(plain) and second.profiles == plain.profiles
+    (tmp_path / "lost" / "version=9").mkdir()
+    assert files.versions(spark, str(tmp_path / "lost")) == [1, 2, 3] and files.versions(spark, str(tmp_path / "none")) == []
+    values = lambda lo: spark.range(lo, lo + 500).select(F.col("id").cast("double").alias("x"))
+    for i, lo in ((0, 0), (1, 500), (1, 500)):
+        cuts = streams.CutoffSink(("x",), str(tmp_path / "x"))
+        cuts(values(lo), i)
+    assert cuts.version == 2 and cuts.rows[0]["q2"] == pytest.approx(500, abs=20)
+
+
 def test_sessions_dedupe_and_modes(spark, sf, folder, tmp_path):
     batch = spark.read.parquet(f"{sf}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
     stream = lambda: streams.with_lateness(streams.events_stream(spark, folder))

@@ -16,7 +16,9 @@ from pyspark.sql import functions as F
 
 from tidemark.operators.features import KEY, manhattan_distance, squared_distance
 
-MAX_CODES = 4_000
+#: Half a gigabyte of distances.
+MAX_CODES = 8_000
+_BLOCK = 64
 
 
 def distinct_codes(coded: DataFrame, columns: Sequence[str]) -> DataFrame:
@@ -33,9 +35,10 @@ class _Table:
     """Distances between clusters, held for all pairs."""
 
     def __init__(self, points: np.ndarray, weights: np.ndarray, linkage: str, metric: str):
-        diff = points[:, None, :] - points[None, :, :]
-        d = np.sqrt((diff**2).sum(axis=2)) if metric == "euclidean" else np.abs(diff).sum(axis=2)
-        self.d, self.size, self.linkage = d.astype(float), weights.astype(float), linkage
+        self.d, self.size, self.linkage = np.empty((len(points), len(points))), weights.astype(float), linkage
+        for i in range(0, len(points), _BLOCK):
+            diff = points[i : i + _BLOCK, None, :] - points[None, :, :]
+            self.d[i : i + _BLOCK] = np.sqrt((diff**2).sum(axis=2)) if metric == "euclidean" else np.abs(diff).sum(axis=2)
         np.fill_diagonal(self.d, np.inf)
 
     def row(self, a: int) -> np.ndarray:

@@ -32,10 +32,14 @@ def sketch(df: DataFrame, columns: Sequence[str]) -> DataFrame:
 
 def update_cutoffs(state: DataFrame, batch: DataFrame, columns: Sequence[str], version: int) -> tuple[DataFrame, DataFrame]:
     """Merge a batch into the sketches of the state; the new state and the cut points it gives."""
-    both = state.unionByName(sketch(batch, columns))
-    merged = both.agg(*[F.kll_merge_agg_double(c).alias(c) for c in columns])
+    merged = state.unionByName(sketch(batch, columns)).agg(*[F.kll_merge_agg_double(c).alias(c) for c in columns])
+    return merged, sketched_cutoffs(merged, columns, version)
+
+
+def sketched_cutoffs(state: DataFrame, columns: Sequence[str], version: int) -> DataFrame:
+    """The cut points that merged sketches give."""
     at = F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75))
-    return merged, _cutoffs(merged.select(*[F.kll_sketch_get_quantile_double(c, at).alias(c) for c in columns]), columns, version)
+    return _cutoffs(state.select(*[F.kll_sketch_get_quantile_double(c, at).alias(c) for c in columns]), columns, version)
 
 
 def _cutoffs(stats: DataFrame, columns: Sequence[str], version: int) -> DataFrame:

@@ -242,15 +242,15 @@ def start_robustness(sig: DataFrame, trims: Iterable[int], p: SegmentParams = LO
     spark = sig.sparkSession
     cuts = F.broadcast(spark.createDataFrame([(t,) for t in trims], "trim int"))
     copies = sig.crossJoin(cuts).where(F.col("seq") > F.col("trim"))
-    name = F.concat_ws("@", "entity_id", F.col("trim").cast("string"))
+    name = F.concat_ws("@", F.col("trim").cast("string"), "entity_id")
     trimmed = copies.select(name.alias("entity_id"), (F.col("seq") - F.col("trim")).alias("seq"), "value")
     if segmenter == "adaptive":
         base, new, area = vl_marks(sig, p), vl_marks(trimmed, p), p.reach
     else:
         starts = lambda s: fixed_segments(s, length).where("start_seq > 1").select("entity_id", F.col("start_seq").alias("seq"))
         base, new, area = starts(sig), starts(trimmed), length
-    split = F.split("entity_id", "@")
-    new = new.select(split[0].alias("entity_id"), split[1].cast("int").alias("trim"), "seq").withColumn("seq", F.col("seq") + F.col("trim"))
+    split = F.split("entity_id", "@", 2)  # a trim has no @, so ids may
+    new = new.select(split[1].alias("entity_id"), split[0].cast("int").alias("trim"), "seq").withColumn("seq", F.col("seq") + F.col("trim"))
     due = base.crossJoin(cuts).where(F.col("seq") >= F.col("trim") + area)
     both = due.join(new.withColumn("hit", F.lit(1)), ["entity_id", "trim", "seq"], "left")
     return both.groupBy("trim").agg(F.count("*").alias("due"), F.count("hit").alias("found"))

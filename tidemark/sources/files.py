@@ -29,11 +29,21 @@ def save_signal(sig: DataFrame, table: str, buckets: int = 16) -> None:
     sig.write.mode("overwrite").bucketBy(buckets, "entity_id").sortBy("entity_id", "seq").format("parquet").saveAsTable(table)
 
 
-def write_profiles(df: DataFrame, path: str, keys: list[str], version: int) -> None:
-    """Upsert by key as a new version folder: the old rows without new ones for their key, and the new ones."""
+def versions(spark: SparkSession, path: str) -> list[int]:
+    """Whole versions under a path, in order; one that a lost job left half written isn't among them."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    found = [s.getPath() for s in fs.listStatus(folder)] if fs.exists(folder) else []
+    done = [p.getName() for p in found if fs.exists(spark._jvm.org.apache.hadoop.fs.Path(p, "_SUCCESS"))]
+    return sorted(int(n.removeprefix("version=")) for n in done if n.startswith("version="))
+
+
+def write_profiles(df: DataFrame, path: str, keys: list[str], version: int, prior: int | None = None) -> None:
+    """Upsert by key as a new version folder: the rows of the prior version (one less unless told, 0: none) without new ones for their key, and the new ones."""
     spark = df.sparkSession
-    if version > 1:
-        old = spark.read.parquet(f"{path}/version={version - 1}")
+    prior = version - 1 if prior is None else prior
+    if prior > 0:
+        old = spark.read.parquet(f"{path}/version={prior}")
         df = old.join(df.select(*keys), keys, "left_anti").unionByName(df)
     df.write.mode("overwrite").parquet(f"{path}/version={version}")
 

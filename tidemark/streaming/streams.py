@@ -11,7 +11,7 @@ from pyspark.sql import types as T
 
 from tidemark.operators import discretize, profile
 from tidemark.params import SHORT, ProfileParams, SegmentParams
-from tidemark.sources.files import read_profiles, write_profiles
+from tidemark.sources.files import read_profiles, versions, write_profiles
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
 
@@ -120,12 +120,20 @@ def vl_marks_stream(stream: DataFrame, p: SegmentParams = SHORT, entity: str = "
     return rows.groupBy(entity).applyInPandasWithState(judge, "entity_id string, seq long", schema, "append", GroupStateTimeout.EventTimeTimeout)
 
 
+def _prior(spark: SparkSession, path: str, batch_id: int) -> int:
+    """The version that the batches before this one left, 0 if none. A batch writes version batch_id + 1, so a replayed one doesn't meet its own."""
+    return max((v for v in versions(spark, path) if v <= batch_id), default=0)
+
+
 class ProfileSink:
     """foreachBatch sink of coded segments (entity_id, seg_id, c1..c5): upserts fingerprints as versions and regroups the classes.
 
     Counts of hits per entity are what is stored, so a batch is merged by adding. After each upsert all fingerprints are assigned to the
     carried profiles and averaged anew, rounds times (None: until the profiles stay or recur); profiles and membership are written by version, to
     <path>_classes and <path>_members.
+
+    All state lies in these folders: a batch that is replayed starts from the version before it and writes its own again, and a new sink
+    goes on where a lost one stopped. One path belongs to one stream checkpoint.
     """
 
     def __init__(self, path: str, anchors: list, columns: tuple[str, ...], p: ProfileParams | None = None, rounds: int | None = 1):
@@ -136,44 +144,50 @@ class ProfileSink:
         spark = batch.sparkSession
         hits = [f"h{j}" for j in range(1, self.q + 1)]
         new = profile.assign_anchors(batch, self.anchors, self.columns).groupBy("entity_id").agg(*[F.count_if(F.col("anchor") == j + 1).alias(h) for j, h in enumerate(hits)])
-        if self.version:
-            old = read_profiles(spark, self.path, self.version).withColumnsRenamed({h: f"_{h}" for h in hits})
+        prior = _prior(spark, self.path, batch_id)
+        if prior:
+            old = read_profiles(spark, self.path, prior).withColumnsRenamed({h: f"_{h}" for h in hits})
             new = new.join(old, "entity_id", "left").select("entity_id", *[(F.col(h) + F.coalesce(f"_{h}", F.lit(0))).alias(h) for h in hits])
-        self.version += 1
-        write_profiles(new, self.path, ["entity_id"], self.version)
-        self.profiles, sizes, members, _, self.converged = profile.class_profiles(self.fingerprints(spark), self.p, steps=self.rounds, start=self.profiles)
+        self.version = batch_id + 1
+        write_profiles(new, self.path, ["entity_id"], self.version, prior)
+        carried = [[r[f"p{j}"] for j in range(1, self.q + 1)] for r in read_profiles(spark, f"{self.path}_classes", prior).orderBy("class_id").collect()] if prior else None  # 2^q - 1 rows
+        self.profiles, sizes, members, _, self.converged = profile.class_profiles(self.fingerprints(spark), self.p, steps=self.rounds, start=carried)
         profile.profiles_frame(spark, self.profiles, sizes).write.mode("overwrite").parquet(f"{self.path}_classes/version={self.version}")
         members.write.mode("overwrite").parquet(f"{self.path}_members/version={self.version}")
 
+    def _newest(self, spark: SparkSession) -> int:
+        return self.version or max(versions(spark, f"{self.path}_members"), default=0)
+
     def fingerprints(self, spark: SparkSession) -> DataFrame:
-        rows = read_profiles(spark, self.path, self.version)
+        rows = read_profiles(spark, self.path, self._newest(spark))
         n = sum((F.col(f"h{j}") for j in range(1, self.q + 1)), F.lit(0))
         return rows.select("entity_id", *[(F.col(f"h{j}") / n).alias(f"f{j}") for j in range(1, self.q + 1)], n.alias("n"))
 
-
     def class_profiles(self, spark: SparkSession) -> DataFrame:
         """(class_id, p1..pq, members) of the newest version."""
-        return read_profiles(spark, f"{self.path}_classes", self.version)
+        return read_profiles(spark, f"{self.path}_classes", self._newest(spark))
 
     def membership(self, spark: SparkSession) -> DataFrame:
         """All fingerprints of the newest version with class_id and dist."""
-        return read_profiles(spark, f"{self.path}_members", self.version)
+        return read_profiles(spark, f"{self.path}_members", self._newest(spark))
 
 
 class CutoffSink:
-    """foreachBatch sink of features: merges each batch's sketches and keeps the newest cut points."""
+    """foreachBatch sink of features: merges each batch's sketches into versions of one row and keeps the newest cut points.
+
+    Replays and new sinks go on from the version before a batch, as those of ProfileSink.
+    """
 
-    def __init__(self, columns: tuple[str, ...]):
-        self.columns, self.state, self.rows, self.version = columns, None, None, 0
+    def __init__(self, columns: tuple[str, ...], path: str):
+        self.columns, self.path, self.rows, self.version = columns, path, None, 0
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
-        self.version += 1
+        prior, self.version = _prior(spark, self.path, batch_id), batch_id + 1
         empty = spark.createDataFrame([], ", ".join(f"{c} binary" for c in self.columns))
-        state = empty if self.state is None else spark.createDataFrame([self.state], empty.schema)
-        merged, cuts = discretize.update_cutoffs(state, batch, self.columns, self.version)
-        self.state = tuple(bytes(v) for v in merged.first())  # one sketch per feature, of bounded size
-        self.rows = cuts.collect()
+        merged, _ = discretize.update_cutoffs(read_profiles(spark, self.path, prior) if prior else empty, batch, self.columns, self.version)
+        write_profiles(merged, self.path, [], self.version, 0)
+        self.rows = discretize.sketched_cutoffs(read_profiles(spark, self.path, self.version), self.columns, self.version).collect()  # a row per feature
 
 
 def run_available(frame: DataFrame, name: str, checkpoint: str, mode: str = "append"):
