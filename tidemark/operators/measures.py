@@ -17,6 +17,19 @@ def signal_census(sig: DataFrame) -> DataFrame:
     return per.agg(F.count_distinct("group_id").alias("groups"), F.count("*").alias("entities"), F.sum("n").alias("samples"), F.min("n").alias("shortest"), F.max("n").alias("longest"))
 
 
+def recording_time(df: DataFrame, entity: str = "user_id", ts: str = "ts") -> DataFrame:
+    """One row: recordings, samples, seconds of the shortest and longest recording and of all, and samples a minute over all.
+
+    Taken from the table that a signal is made of, as signals number their samples and keep no time; rows without
+    entity or time don't count. One partial aggregate, no sort.
+    """
+    t = F.col(ts).cast("timestamp")
+    per = df.where(F.col(entity).isNotNull() & F.col(ts).isNotNull()).groupBy(entity).agg(F.count("*").alias("n"), (F.unix_micros(F.max(t)) - F.unix_micros(F.min(t))).alias("us"))
+    seconds = lambda c: F.round(c / F.lit(1e6), 3)
+    rate = F.round(F.coalesce(F.try_divide(F.sum("n") * F.lit(6e7), F.sum("us")), F.lit(0.0)), DIGITS)
+    return per.agg(F.count("*").alias("recordings"), F.coalesce(F.sum("n"), F.lit(0)).alias("samples"), seconds(F.min("us")).alias("shortest_s"), seconds(F.max("us")).alias("longest_s"), seconds(F.sum("us")).alias("total_s"), rate.alias("per_minute"))
+
+
 def segment_census(segments: DataFrame) -> DataFrame:
     """Per method: segments, entities, mean, least and greatest length."""
     return segments.groupBy("method").agg(F.count("*").alias("segments"), F.count_distinct("entity_id").alias("entities"), F.round(F.avg("n"), DIGITS).alias("mean_length"), F.min("n").alias("shortest"), F.max("n").alias("longest"))

@@ -256,6 +256,31 @@ def start_robustness(sig: DataFrame, trims: Iterable[int], p: SegmentParams = LO
     return both.groupBy("trim").agg(F.count("*").alias("due"), F.count("hit").alias("found"))
 
 
+def start_area(sig: DataFrame, p: SegmentParams = LONG, segmenter: str = "adaptive", length: int = 500) -> DataFrame:
+    """One row over all left trims of all entities: trims tried, marks due, found and extra, and area.
+
+    due and extra are the marks of the whole and only of the trimmed signal in the `span` samples after the trim; area is the
+    number of samples after a trim beyond which the two have the same marks (span where they never agree). span is twice what decides a mark (twice the length of fixed segments).
+    A trimmed signal is only needed up to span samples, so a sample is copied span times however long its entity is.
+    """
+    span = 2 * (p.reach if segmenter == "adaptive" else length)
+    trim = F.explode(F.sequence(F.greatest(F.col("seq") - span, F.lit(1)), F.col("seq") - 1)).alias("trim")
+    at = sig.where("seq > 1").select("entity_id", "seq", "value", trim)
+    name = F.concat_ws("@", F.col("trim").cast("string"), "entity_id")
+    trimmed = at.select(name.alias("entity_id"), (F.col("seq") - F.col("trim")).alias("seq"), "value")
+    if segmenter == "adaptive":
+        base, new = vl_marks(sig, p), vl_marks(trimmed, p)
+    else:
+        starts = lambda s: s.where((F.col("seq") > 1) & ((F.col("seq") - 1) % length == 0)).select("entity_id", "seq")
+        base, new = starts(sig), starts(trimmed)
+    due = base.where("seq > 1").select("entity_id", "seq", trim).select(name.alias("entity_id"), (F.col("seq") - F.col("trim")).alias("seq"), F.lit(1).alias("due"))
+    both = due.join(new.withColumn("hit", F.lit(1)), ["entity_id", "seq"], "full_outer")
+    apart = F.when(F.col("due").isNull() | F.col("hit").isNull(), F.col("seq"))
+    counts = both.agg(F.count("due").alias("due"), F.count_if(F.col("due").isNotNull() & F.col("hit").isNotNull()).alias("found"), F.count_if(F.col("due").isNull()).alias("extra"), F.coalesce(F.max(apart), F.lit(0)).cast("long").alias("area"))
+    tried = sig.groupBy("entity_id").agg(F.max("seq").alias("n")).agg(F.coalesce(F.sum(F.col("n") - 1), F.lit(0)).cast("long").alias("trims"))
+    return tried.crossJoin(counts)
+
+
 def vl_sweep(sig: DataFrame, grid: Iterable[SegmentParams]) -> DataFrame:
     """Number of marks for each setting: w, alpha, kappa, marks."""
     out = None

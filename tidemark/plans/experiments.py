@@ -14,6 +14,7 @@ from tidemark.plans import sqltext as t
 from tidemark.plans import stages
 from tidemark.plans.registry import query
 from tidemark.sources import signals as s
+from tidemark.streaming import replay, streams
 
 #: Moment codes of four anchors found once on the supplier signal, pinned so that SQL can follow the later stages.
 PINNED = ((4, 4, 2, 2, 2), (2, 2, 1, 2, 2), (1, 5, 4, 3, 4), (2, 3, 3, 1, 3))
@@ -39,6 +40,9 @@ for _k in ("user", "type", "supplier"):
 query("signal_census_axes", _with(t.sig("axes"), "per AS (SELECT entity_id, min(group_id) AS g, count(*) AS n FROM sig GROUP BY 1)", select="SELECT count(DISTINCT g) AS groups, count(*) AS entities, CAST(sum(n) AS BIGINT) AS samples, min(n) AS shortest, max(n) AS longest FROM per"))(
     lambda spark, d: measures.signal_census(s.axis_signals(spark, d))
 )
+query("recording_time", "WITH per AS (SELECT count(*) AS n, epoch_us(max(ts)) - epoch_us(min(ts)) AS us FROM events WHERE user_id IS NOT NULL AND ts IS NOT NULL GROUP BY user_id) SELECT count(*) AS recordings, CAST(sum(n) AS BIGINT) AS samples, round(min(us) / 1e6, 3) AS shortest_s, round(max(us) / 1e6, 3) AS longest_s, round(sum(us) / 1e6, 3) AS total_s, round(sum(n) * 6e7 / sum(us), 6) AS per_minute FROM per")(
+    lambda spark, d: measures.recording_time(s.load_table(spark, d, "events", ["user_id", "ts"]))
+)
 for _n, _l in (("short", 100), ("mid", 500), ("long", 1000)):
     query(f"fixed_segments_{_n}", _with(_SQL["supplier"], t.fixed(_l), select="SELECT * FROM fixed"))(lambda spark, d, n=_l: segment.fixed_segments(s.supplier_signal(spark, d), n))
 for _k, _name in (("user", "vl_marks"), ("supplier", "vl_marks_supplier"), ("dense", "vl_marks_dense"), ("walk", "vl_marks_walk"), ("type", "vl_marks_type"), ("vector", "vl_marks_vector"), ("planted", "vl_marks_planted")):
@@ -100,18 +104,35 @@ _TRIMMED = f"""cuts(trim) AS (VALUES {_CUTS}),
 whole AS (SELECT * FROM marks)"""
 
 
+def _again(source):
+    """marks2: the marks of another signal, by the same frames."""
+    copy = t.marks(SHORT).replace("stats AS", "stats2 AS").replace("judged AS", "judged2 AS").replace("FROM stats ", "FROM stats2 ").replace("FROM judged ", "FROM judged2 ")
+    return copy.replace("marks AS", "marks2 AS").replace("FROM sig)", f"FROM {source})")
+
+
 def _robust_sql():
     """Marks of the trimmed signals by the same frames over entity and trim."""
-    inner = t.marks(SHORT)
     trimmed = "trimmed AS (SELECT entity_id || '@' || trim AS entity_id, seq - trim AS seq, value FROM user_sig, cuts WHERE seq > trim)"
-    copy = inner.replace("stats AS", "stats2 AS").replace("judged AS", "judged2 AS").replace("FROM stats ", "FROM stats2 ").replace("marks AS", "marks2 AS").replace("FROM judged ", "FROM judged2 ").replace("FROM sig)", "FROM trimmed)")
     return "WITH " + ",\n".join([
-        f"cuts(trim) AS (VALUES {_CUTS})", f"user_sig AS ({t.SIGNALS['user']})", "sig AS (SELECT * FROM user_sig)", inner, trimmed, copy,
+        f"cuts(trim) AS (VALUES {_CUTS})", f"user_sig AS ({t.SIGNALS['user']})", "sig AS (SELECT * FROM user_sig)", t.marks(SHORT), trimmed, _again("trimmed"),
         "due AS (SELECT entity_id, seq, trim FROM marks, cuts WHERE seq >= trim + 18)",
         "hits AS (SELECT split_part(entity_id, '@', 1) AS entity_id, CAST(split_part(entity_id, '@', 2) AS INTEGER) AS trim, seq + CAST(split_part(entity_id, '@', 2) AS INTEGER) AS seq FROM marks2)",
     ]) + "\nSELECT due.trim, count(*) AS due, count(hits.seq) AS found FROM due LEFT JOIN hits ON due.entity_id = hits.entity_id AND due.trim = hits.trim AND due.seq = hits.seq GROUP BY 1"
 
 
+def _area_sql(span, base, again):
+    """All left trims: each row once for each of the `span` trims before it."""
+    cut = lambda source, more="": f"SELECT trim || '@' || entity_id AS entity_id, seq - trim AS seq{more} FROM (SELECT *, unnest(range(greatest(seq - {span}, 1), seq)) AS trim FROM {source} WHERE seq > 1)"
+    return _with(
+        _SQL["user"], base, f"trimmed AS ({cut('sig', ', value')})", again, f"due AS ({cut('marks')})", "tried AS (SELECT CAST(sum(n - 1) AS BIGINT) AS trims FROM (SELECT max(seq) AS n FROM sig GROUP BY entity_id))",
+        "both_ AS (SELECT d.seq AS d, m.seq AS m FROM due d FULL JOIN marks2 m ON d.entity_id = m.entity_id AND d.seq = m.seq)",
+        select="SELECT any_value(trims) AS trims, count(d) AS due, count(*) FILTER (WHERE d IS NOT NULL AND m IS NOT NULL) AS found, count(*) FILTER (WHERE d IS NULL) AS extra, CAST(coalesce(max(CASE WHEN d IS NULL OR m IS NULL THEN coalesce(d, m) END), 0) AS BIGINT) AS area FROM both_, tried",
+    )
+
+
+query("start_area_vl", _area_sql(2 * SHORT.reach, t.marks(SHORT), _again("trimmed")))(lambda spark, d: segment.start_area(s.user_signal(spark, d), SHORT))
+_STARTS = "SELECT entity_id, seq FROM {} WHERE seq > 1 AND (seq - 1) % 12 = 0"
+query("start_area_fixed", _area_sql(24, f"marks AS ({_STARTS.format('sig')})", f"marks2 AS ({_STARTS.format('trimmed')})"))(lambda spark, d: segment.start_area(s.user_signal(spark, d), SHORT, "fixed", 12))
 query("start_robustness_vl", _robust_sql())(lambda spark, d: segment.start_robustness(s.user_signal(spark, d), TRIMS, SHORT))
 query("start_robustness_fixed", _with(_SQL["user"], f"cuts(trim) AS (VALUES {_CUTS})", "base AS (SELECT DISTINCT entity_id, (seq - 1) // 12 * 12 + 1 AS seq FROM sig WHERE seq > 12)", "again AS (SELECT DISTINCT entity_id, trim, (seq - trim - 1) // 12 * 12 + 1 + trim AS seq FROM sig, cuts WHERE seq - trim > 12)", "due AS (SELECT entity_id, seq, trim FROM base, cuts WHERE seq >= trim + 12)", select="SELECT due.trim, count(*) AS due, count(again.seq) AS found FROM due LEFT JOIN again ON due.entity_id = again.entity_id AND due.trim = again.trim AND due.seq = again.seq GROUP BY 1"))(
     lambda spark, d: segment.start_robustness(s.user_signal(spark, d), TRIMS, SHORT, "fixed", 12)
@@ -294,6 +315,26 @@ def _rounded(df, digits=6, prefix=("f", "p")):
 query("fingerprints", _with(*_FPS, select=f"SELECT entity_id, {_F}, n FROM fps"))(lambda spark, d: _rounded(_fps(spark, d)))
 query("fingerprint_mass", _with(*_FPS, select="SELECT count(*) AS fingerprints, count(*) FILTER (WHERE abs(f1 + f2 + f3 + f4 - 1) > 1e-5) AS off FROM fps"))(lambda spark, d: measures.check_mass(_fps(spark, d), Q))
 
+# ---- streamed ----
+
+
+def _replayed(spark, d, run):
+    stream, folder = replay.replayed(spark, s.load_table(spark, d, "events"))
+    return replay.to_files(run(stream), folder)
+
+
+def _streamed_fingerprints(spark, d):
+    folder = replay.shared_folder(spark, "coded")
+    sink = streams.ProfileSink(f"{folder}/profiles", [list(map(float, a)) for a in PINNED], stages.MOMENT_CODES)
+    return _rounded(replay.to_sink(spark, _moment_codes(spark, d), sink, folder, "seg_id").fingerprints(spark))
+
+
+query("streamed_marks", _MARKS_USER)(lambda spark, d: _replayed(spark, d, lambda stream: streams.vl_marks_stream(stream, SHORT)))
+query("streamed_windows", "SELECT date_trunc('day', ts) AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2")(
+    lambda spark, d: _replayed(spark, d, lambda stream: streams.stream_windows(stream, "1 day")).where(F.col("event_type") != replay.END).select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n", F.round("total", 4).alias("total"))
+)
+query("streamed_fingerprints", _with(*_FPS, select=f"SELECT entity_id, {_F}, n FROM fps"))(_streamed_fingerprints)
+
 # ---- distances ----
 
 TRIPLE = ((0.8, 0.2, 0.0, 0.0), (0.6, 0.2, 0.2, 0.0), (0.6, 0.4, 0.0, 0.0))
@@ -378,6 +419,11 @@ query("six_vector", f"WITH {t.seeds(Q)} SELECT class_id, p1 - p2 AS v1, p1 - p3
 query("seed_scores", f"WITH {t.seeds(Q)}, {t.scored('profiles0')} SELECT class_id, {_S3} FROM scores")(lambda spark, d: _TWO(score.template_scores(profile.seed_profiles(spark, Q))).select("class_id", "score_base", "score_range", "score_excur"))
 query("template_scores", _with(*_SCORED, select=f"SELECT class_id, {_S3} FROM scores"))(lambda spark, d: _TWO(_scores(spark, d, 3)))
 query("template_scores_converged")(lambda spark, d: _TWO(_scores(spark, d)))
+_OWN = f"own AS (SELECT class_id, {', '.join(f'f{j} AS p{j}' for j in range(1, Q + 1))} FROM members2)"
+query("member_scores", _with(*_FPS, t.grouped(Q, 3), _OWN, t.scored("own"), select=f"SELECT class_id, {', '.join(f'round(avg(score_{p}), 2) AS score_{p}' for p in score.PATTERNS)} FROM scores GROUP BY 1"))(
+    lambda spark, d: _TWO(score.class_scores(None, _classes(spark, d, steps=2)[2], "members"))
+)
+query("member_scores_converged")(lambda spark, d: _TWO(score.class_scores(None, _classes(spark, d)[2], "members")))
 _CELLS = " UNION ALL ".join(f"SELECT class_id, '{p}' AS pattern, score_{p} AS score FROM scores" for p in score.PATTERNS)
 _RANK = f"SELECT class_id, pattern, round(score, 2) AS score, CAST(dense_rank() OVER (ORDER BY round(score, 0) DESC) AS INTEGER) AS rank FROM ({_CELLS})"
 query("relative_rank", _with(*_SCORED, select=_RANK))(lambda spark, d: score.relative_rank(_scores(spark, d, 3)).withColumn("score", F.round("score", 2)))
@@ -448,6 +494,7 @@ def _axes(spark, d):
 
 
 query("axes_profiles")(_axes)
+query("stability")(lambda spark, d: baseline.stability(s.supplier_signal(spark, d)))
 
 
 def _axes_q(spark, d):
