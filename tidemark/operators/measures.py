@@ -66,14 +66,15 @@ def agreement(a: DataFrame, b: DataFrame) -> DataFrame:
     """Two labellings (entity_id, label): entities, Rand index, homogeneity, completeness, V-measure. Sums over the table of label pairs, not over entities' pairs."""
     both = a.select("entity_id", F.col("label").alias("x")).join(b.select("entity_id", F.col("label").alias("y")), "entity_id").groupBy("x", "y").agg(F.count("*").cast("double").alias("n"))
     pairs = lambda c: c * (c - 1) / 2
-    entropy = lambda c, n: -F.sum(c / n * F.ln(c / n))
-    total = both.agg(F.sum("n").alias("t"))
-    xs, ys = both.groupBy("x").agg(F.sum("n").alias("c")), both.groupBy("y").agg(F.sum("n").alias("c"))
-    t = F.col("t")
-    cell = both.crossJoin(total).agg(F.first("t").alias("t"), F.sum(pairs(F.col("n"))).alias("same"), entropy(F.col("n"), t).alias("hxy"))
-    hx = xs.crossJoin(total).agg(F.sum(pairs(F.col("c"))).alias("px"), entropy(F.col("c"), t).alias("hx"))
-    hy = ys.crossJoin(total).agg(F.sum(pairs(F.col("c"))).alias("py"), entropy(F.col("c"), t).alias("hy"))
-    z = cell.crossJoin(hx).crossJoin(hy)
+    t, n = F.col("t"), F.col("n")
+    over = lambda *keys: F.sum("n").over(Window.partitionBy(*keys))
+    # margins as windows over the table of label pairs, so the two labellings are joined once
+    cell = both.select("n", over(F.lit(0)).alias("t"), over("x").alias("cx"), over("y").alias("cy"))
+    entropy = lambda c: -F.sum(n / t * F.ln(F.col(c) / t))
+    z = cell.agg(
+        F.first("t").alias("t"), F.sum(pairs(n)).alias("same"), entropy("n").alias("hxy"),
+        F.sum(n * (F.col("cx") - 1) / 2).alias("px"), entropy("cx").alias("hx"), F.sum(n * (F.col("cy") - 1) / 2).alias("py"), entropy("cy").alias("hy"),
+    )
     rand = F.coalesce(F.try_divide(pairs(t) + 2 * F.col("same") - F.col("px") - F.col("py"), pairs(t)), F.lit(1.0))
     # how much of one labelling's entropy the other explains; 1 where there is none to explain
     part = lambda own: F.when(F.col(own) < 1e-12, 1.0).otherwise(F.try_divide(F.col("hx") + F.col("hy") - F.col("hxy"), F.col(own)))
