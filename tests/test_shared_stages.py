@@ -70,3 +70,31 @@ def test_plus_plus_draws_read_kept_fingerprints(spark):
     fps = made.mapInArrow(count, made.schema)
     profile.class_profiles(fps, ProfileParams(q=2, seeding="kmeans++"))
     assert seen.value == 40
+
+
+@pytest.mark.parametrize("form", ["additive", "multiplicative", "mass"])
+@pytest.mark.parametrize("lam", [0.0, 1.0, 0.3])
+def test_distances_to_a_fixed_histogram_are_distance_to(spark, form, lam):
+    rng = np.random.default_rng(4)
+    made = rng.random((40, 4)) * (rng.random((40, 4)) > 0.3)
+    df = spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(made)], "i int, f1 double, f2 double, f3 double, f4 double")
+    for row in ([0.0, 1.0, 0.0, 1.0], [0.1, 1e-10, 0.2, 0.7], [1 / 3, 1e-5, 0.0, 2 / 3]):
+        flat = df.select("i", F.expr(histograms.distance_to(["f1", "f2", "f3", "f4"], row, lam, form)).alias("d")).orderBy("i")
+        assert [r["d"] for r in flat.collect()] == histograms.distances_to(made, row, lam, form).tolist()
+
+
+@pytest.mark.parametrize("options", [{"seeding": "random"}, {"seeding": "kmeans++"}, {"form": "mass"}, {"form": "multiplicative", "lam": 0.3}, {"mismatch": "seed"}])
+def test_rounds_of_a_small_table_take_no_job_each_and_give_the_same(spark, monkeypatch, options):
+    rng, jobs = np.random.default_rng(6), []
+    made = rng.multinomial(9, [0.1, 0.2, 0.3, 0.4], 300) / 9
+    fps = spark.createDataFrame([(f"e{i}", *map(float, r), 9) for i, r in enumerate(made)], "entity_id string, f1 double, f2 double, f3 double, f4 double, n long")
+    monkeypatch.setattr(profile, "_means", lambda m, *a, f=profile._means: jobs.extend([1] * hasattr(m, "sparkSession")) or f(m, *a))
+    rest = {k: v for k, v in options.items() if k == "mismatch"}
+    run = lambda: profile.class_profiles(fps, ProfileParams(**{k: v for k, v in options.items() if k not in rest}), **rest)
+    small = run()
+    assert not jobs
+    monkeypatch.setattr(profile, "LOCAL", 100)
+    large = run()
+    assert len(jobs) == large[3] > 1
+    assert np.allclose(small[0], large[0], rtol=0, atol=1e-12) and small[1] == large[1] and small[3:] == large[3:]
+    assert sorted(map(tuple, small[2].collect())) == sorted(map(tuple, large[2].collect()))
