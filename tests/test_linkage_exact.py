@@ -31,3 +31,14 @@ def test_no_code_is_snapped_beyond_the_limit(spark):
     columns = ["c1", "c2", "c3", "c4"]
     assert cluster.distinct_codes(coded, columns).count() > 40
     assert np.allclose(cluster.complete_linkage(coded, columns, 6, limit=40), cluster.complete_linkage(coded, columns, 6))
+
+
+@pytest.mark.parametrize("metric", ["euclidean", "manhattan"])
+def test_distances_go_through_coordinates_one_by_one(metric):
+    rng = np.random.default_rng(2)
+    points, own = rng.normal(size=(50, 8)), np.array([3, 0, 49])
+    diff = points[own][:, None, :] - points[None, :, :]
+    want = np.sqrt((diff**2).sum(axis=2)) if metric == "euclidean" else np.abs(diff).sum(axis=2)
+    assert np.allclose(cluster._distances(np.ascontiguousarray(points.T), own, metric), want, rtol=1e-13, atol=0)
+    if metric == "euclidean":
+        assert np.allclose(cluster._distances(np.ascontiguousarray(points.T), own, metric, root=False), want**2, rtol=1e-13, atol=0)
