@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tidemark.functions import histograms
-from tidemark.operators import cluster, profile
+from tidemark.operators import baseline, cluster, profile
 from tidemark.params import SHORT, ProfileParams
 from tidemark.plans import stages
 
@@ -98,3 +98,25 @@ def test_rounds_of_a_small_table_take_no_job_each_and_give_the_same(spark, monke
     assert len(jobs) == large[3] > 1
     assert np.allclose(small[0], large[0], rtol=0, atol=1e-12) and small[1] == large[1] and small[3:] == large[3:]
     assert sorted(map(tuple, small[2].collect())) == sorted(map(tuple, large[2].collect()))
+
+
+def _once(monkeypatch):
+    """Counts segmentations."""
+    made = []
+    for m in (stages, baseline):
+        monkeypatch.setattr(m, "segment", lambda *a, f=m.segment: made.append(1) or f(*a))
+    return made
+
+
+def test_axes_are_segmented_at_once_and_profiled_alone(spark, monkeypatch):
+    # entities of one name on two axes, and names with the sign that parts them from the axis
+    both = _signal(spark).withColumn("entity_id", F.concat(F.lit("1@"), "entity_id"))
+    sig3 = both.withColumn("group_id", F.lit("x@y")).unionByName(both.withColumn("group_id", F.lit("x")).withColumn("value", F.round(F.col("value") * F.cos("seq"), 6)))
+    made = _once(monkeypatch)
+    got = baseline.profile_axes(sig3)
+    assert len(made) == 1 and list(got) == ["x", "x@y"]
+    for a, run in got.items():
+        alone = stages.profiled(sig3.where(F.col("group_id") == a), SHORT)
+        assert (run.anchors, run.sizes, run.rounds) == (alone.anchors, alone.sizes, alone.rounds)
+        for frame in ("segments", "fingerprints", "membership"):
+            assert sorted(map(tuple, getattr(run, frame).collect())) == sorted(map(tuple, getattr(alone, frame).collect()))
