@@ -108,6 +108,20 @@ def _once(monkeypatch):
     return made
 
 
+def test_halves_take_segments_from_the_full_run(spark, monkeypatch):
+    sig, made = _signal(spark), _once(monkeypatch)
+    got = {r["variant"]: r for r in baseline.stability(sig).collect()}
+    assert len(made) == 1
+    full = stages.profiled(sig, SHORT)
+    label = lambda run: run.membership.select("entity_id", F.col("class_id").cast("string").alias("label"))
+    for k in (0, 1):
+        alone = stages.profiled(sig.where(F.pmod(F.xxhash64("entity_id"), F.lit(2)) == k), SHORT)
+        same = baseline.agreement(label(full), label(alone)).first()
+        row = got[f"half_{k}"]
+        assert (row["entities"], row["rand"], row["v_measure"]) == (same["entities"], same["rand"], same["v_measure"])
+        assert (row["anchors"], row["classes"]) == (len(alone.anchors), sum(n > 0 for n in alone.sizes))
+
+
 def test_axes_are_segmented_at_once_and_profiled_alone(spark, monkeypatch):
     # entities of one name on two axes, and names with the sign that parts them from the axis
     both = _signal(spark).withColumn("entity_id", F.concat(F.lit("1@"), "entity_id"))
