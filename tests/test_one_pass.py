@@ -4,8 +4,8 @@ import numpy as np
 import pytest
 
 from tidemark.operators import features, segment
-from tidemark.params import SHORT, SegmentParams
-from tidemark.plans import experiments
+from tidemark.params import SHORT, ProfileParams, SegmentParams
+from tidemark.plans import experiments, stages
 
 
 def _signal(spark):
@@ -46,3 +46,14 @@ def test_class_profiles_plus_plus_segments_once(spark, sf, monkeypatch):
     monkeypatch.setattr(experiments, "kept", lambda df, held, f=experiments.kept: seen.append(df.columns) or f(df, held))
     experiments._classes(spark, sf, seeding="kmeans++")
     assert seen == [["entity_id", "seg_id", *features.MOMENTS]]
+
+
+def test_runs_of_reference_framework_write_no_samples(spark, monkeypatch):
+    sig, seen = _signal(spark), []
+    monkeypatch.setattr(stages, "kept", lambda df, held, f=stages.kept: seen.append(df) or f(df, held))
+    run = stages.profiled(sig, SHORT, ProfileParams(lam=0.0, feature_sets="same"), initial=0.2)
+    assert len(seen) > 3 and not any("seq" in df.columns for df in seen)
+    given = stages.profiled(sig, SHORT, ProfileParams(lam=0.0, feature_sets="same"), segment.segment(sig, SHORT), initial=0.2)
+    assert (run.anchors, run.profiles, run.sizes, run.rounds) == (given.anchors, given.profiles, given.sizes, given.rounds)
+    for frame in ("segments", "shapes", "moments", "shape_codes", "moment_codes", "fingerprints", "membership"):
+        assert _sorted(getattr(run, frame)) == _sorted(getattr(given, frame)), frame
